@@ -4,10 +4,13 @@ from __future__ import annotations
 
 
 def queries() -> dict:
-    from levelset.llm import host_rules, mixing, simhash, url_filter
+    from levelset.llm import decontaminate, host_rules, mixing, pii, simhash, toxicity, url_filter
 
     return {
         "op2_url_filter": url_filter.op2_url_filter,
+        "op3_decontaminate": decontaminate.op3_decontaminate,
+        "op5_pii": pii.op5_pii,
+        "op7_toxicity": toxicity.op7_toxicity,
         "op8_host_rules": host_rules.op8_host_rules,
         "op9_mixing": mixing.op9_mixing,
         "op10_simhash": simhash.op10_simhash,
