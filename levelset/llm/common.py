@@ -72,6 +72,24 @@ def per_text(df: DataFrame, work: Callable[[list, list], dict], schema: str, key
     return df.select(F.col(key).alias("_key"), F.col(text).cast("string").alias("_text")).mapInArrow(run, fields)
 
 
+def append_text(df: DataFrame, work: Callable[[list], list], name: str, kind: str, text: str = "text", limit: int = STEP_CHARS) -> DataFrame:
+    """``df`` with one more column: ``work(texts)`` for each bounded step; rows stay where they are."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    fields = StructType([*df.schema.fields, *StructType.fromDDL(f"`{name}` {kind}").fields])
+    arrow = to_arrow_schema(fields)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for step in text_steps(batch, text, limit):
+                texts = step.column(step.schema.get_field_index(text)).to_pylist()
+                new = pa.array(work([t or "" for t in texts]), type=arrow.field(len(arrow) - 1).type)
+                yield pa.RecordBatch.from_arrays([c if c.type == f.type else c.cast(f.type) for c, f in zip([*step.columns, new], arrow)], schema=arrow)
+
+    return df.mapInArrow(run, fields)
+
+
 def ascii_lower(col):
     """A-Z to a-z and nothing else (``lower`` would also fold other scripts)."""
     return F.translate(col, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")

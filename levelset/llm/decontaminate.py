@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import LOWER_AZ, text_steps, table
+from levelset.llm.common import LOWER_AZ, append_text, table, text_steps
 
 #: Production parameters: window length and step, edit budget of a full window, q-gram length, shortest item.
 WINDOW, STEP, EDITS, Q, MIN_ITEM = 64, 16, 3, 10, 24
@@ -188,6 +188,18 @@ def _found(index: Index, keys: list, texts: list[str]) -> dict:
     return out
 
 
+def _passes(spark, benchmark: DataFrame, *parameters) -> list:
+    """Broadcast indexes that hold the benchmark together, each of a bounded number of characters."""
+    size = benchmark.agg(F.sum(F.length("text"))).first()[0] or 0
+    passes = -(-int(size) // PASS_CHARS) or 1
+    out = []
+    for k in range(passes):
+        part = benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(passes)) == k)
+        items = sorted([(r[0], r[1]) for r in part.select("item_id", "text").collect()], key=repr)
+        out.append(spark.sparkContext.broadcast(Index(items, *parameters)))
+    return out
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, step: int = STEP, edits: int = EDITS, q: int = Q, min_item: int = MIN_ITEM) -> DataFrame:
     """doc_id, item_id, windows found, of_windows, fewest edits, start and end (code points) per document and item that match.
 
@@ -195,8 +207,6 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, st
     """
     if window + 1 - q * (edits + 1) < 1:
         raise ValueError("the bound would be no filter: take a longer window, a shorter q or fewer edits")
-    size = benchmark.agg(F.sum(F.length("text"))).first()[0] or 0
-    passes = -(-int(size) // PASS_CHARS) or 1
     kinds = dict(docs.dtypes)["doc_id"], dict(benchmark.dtypes)["item_id"]
     schema = f"doc_id {kinds[0]}, item_id {kinds[1]}, windows long, of_windows long, edits long, start long, end long"
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -204,10 +214,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, st
 
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     out = None
-    for k in range(passes):
-        part = benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(passes)) == k)
-        index = Index(sorted([(r[0], r[1]) for r in part.select("item_id", "text").collect()], key=repr), window, step, edits, q, min_item)
-        held = docs.sparkSession.sparkContext.broadcast(index)
+    for held in _passes(docs.sparkSession, benchmark, window, step, edits, q, min_item):
 
         def run(batches, held=held):
             for batch in batches:
@@ -225,6 +232,12 @@ def op3_decontaminate(spark, sf_dir):
 
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """Rows of ``docs`` that no benchmark item matches."""
-    hits = contaminated(docs, benchmark).select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(hits, docs["doc_id"].eqNullSafe(hits["_id"]), "left_anti")
+    """Rows of ``docs`` that no benchmark item matches; no row moves."""
+    for held in _passes(docs.sparkSession, benchmark, WINDOW, STEP, EDITS, Q, MIN_ITEM):
+
+        def hit(texts: list[str], held=held) -> list[bool]:
+            found = set(_found(held.value, list(range(len(texts))), texts)["doc_id"])
+            return [k in found for k in range(len(texts))]
+
+        docs = append_text(docs, hit, "_contaminated", "boolean").where(~F.col("_contaminated")).drop("_contaminated")
+    return docs

@@ -73,18 +73,21 @@ def source_targets(sizes: DataFrame, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_E
     return levels.select("source", "source_size", "docs", F.least(F.col("cap").cast("double"), F.coalesce(best, F.lit(0.0)) * F.col("weight")).alias("target"))
 
 
-def mix(docs: DataFrame, weight: Column | None = None, seed: int = SEED, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_EPOCHS, keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, size, source_size, target, taken (and ``keep`` columns of ``docs``), one row per row of ``docs``."""
+def _base(docs: DataFrame, weight: Column | None, seed: int) -> list[Column]:
     weight = quality_weight(F.col("text")) if weight is None else weight
-    base = docs.select("doc_id", "source", n_words(F.col("text")).alias("_size"), sampling_key(F.col("doc_id"), weight, seed).alias("_key"), *[F.col(c).alias(f"_keep_{c}") for c in keep])
-    base = cut(base)  # three passes over ids and sizes, one over the texts
+    return [n_words(F.col("text")).alias("_size"), sampling_key(F.col("doc_id"), weight, seed).alias("_key")]
+
+
+def _placed(docs: DataFrame, weight: Column | None, seed: int, cycle, max_epochs: int) -> DataFrame:
+    """doc_id, source, _size, _key with the source's figures, its whole epochs and the words taken beyond them."""
+    base = cut(docs.select("doc_id", "source", *_base(docs, weight, seed)))  # three passes over ids and sizes, one over the texts
     sizes = base.groupBy("source").agg(F.sum("_size").alias("source_size"), F.count("*").alias("docs"))
     targets = source_targets(sizes, cycle, max_epochs)
     epochs = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     budget = F.round(F.col("target") - F.col("_epochs") * F.col("source_size")).cast("long")
     ranges = F.ceil(F.col("docs") / RANGE_ROWS).cast("long")
     targets = targets.withColumn("_epochs", epochs).withColumn("_budget", budget).withColumn("_ranges", ranges)
-    # Aggregated per source; a join with a checked size: Spark broadcasts it only under its own threshold.
+    # Aggregated per source; Spark broadcasts it only under its own threshold.
     rows = base.join(targets, base["source"].eqNullSafe(targets["source"])).drop(targets["source"])
     rows = rows.withColumn("_range", F.least(F.floor((1 - F.exp(-F.col("_key"))) * F.col("_ranges")).cast("long"), F.col("_ranges") - 1))
     sums = rows.groupBy("source", "_range").agg(F.sum("_size").alias("_in_range"))
@@ -94,16 +97,37 @@ def mix(docs: DataFrame, weight: Column | None = None, seed: int = SEED, cycle=W
     inside = Window.partitionBy("source", "_range").orderBy("_key", "doc_id", "_size").rowsBetween(Window.unboundedPreceding, -1)
     start = F.col("_offset") + F.coalesce(F.sum("_size").over(inside), F.lit(0))
     extra = F.when(2 * (F.col("_budget") - start) > F.col("_size"), F.col("_size")).otherwise(F.lit(0))
-    taken = F.col("_epochs") * F.col("_size") + extra
-    return rows.select("doc_id", F.col("_size").alias("size"), "source_size", "target", taken.cast("long").alias("taken"), *[F.col(f"_keep_{c}").alias(c) for c in keep])
+    return rows.withColumn("_extra", extra)
+
+
+def mix(docs: DataFrame, weight: Column | None = None, seed: int = SEED, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """doc_id, size, source_size, target, taken, one row per row of ``docs``."""
+    rows = _placed(docs, weight, seed, cycle, max_epochs)
+    taken = (F.col("_epochs") * F.col("_size") + F.col("_extra")).cast("long")
+    return rows.select("doc_id", F.col("_size").alias("size"), "source_size", "target", taken.alias("taken"))
 
 
 def op9_mixing(spark, sf_dir):
     return mix(table(spark, sf_dir, "documents"))
 
 
-def mixed_documents(docs: DataFrame, seed: int = SEED) -> DataFrame:
-    """The mix itself: rows of ``docs`` that it takes, with the number of times (times a whole text each)."""
-    columns = tuple(docs.columns)
-    out = mix(docs, seed=seed, keep=columns[1:] if columns[0] == "doc_id" else tuple(c for c in columns if c != "doc_id"))
-    return out.where("taken > 0").select(*columns, "size", "target", "taken", F.expr("taken div size").alias("times"))
+#: Sources up to which their cutoffs are broadcast; beyond, they join by a shuffle.
+BROADCAST_SOURCES = 100_000
+
+
+def mixed_documents(docs: DataFrame, weight: Column | None = None, seed: int = SEED, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """The mix itself: rows of ``docs`` that it takes, with size, source_size, target, taken and times (whole texts).
+
+    The sample's edge in each source (its last key) is found on ids and sizes alone, so no text is
+    dealt. Rows equal to the edge row in doc_id and size are taken with it.
+    """
+    columns = docs.columns
+    rows = _placed(docs, weight, seed, cycle, max_epochs)
+    last = F.max(F.when(F.col("_extra") > 0, F.struct("_key", "doc_id", "_size")))
+    edges = cut(rows.groupBy(F.col("source").alias("_source")).agg(F.first("source_size").alias("source_size"), F.first("target").alias("target"), F.first("_epochs").alias("_epochs"), last.alias("_last")))
+    small = edges.count() <= BROADCAST_SOURCES
+    out = docs.withColumns({f"_c{k}": c for k, c in enumerate(_base(docs, weight, seed))}).withColumnsRenamed({"_c0": "_size", "_c1": "_key"})
+    out = out.join(F.broadcast(edges) if small else edges, F.col("source").eqNullSafe(F.col("_source")))
+    within = F.coalesce(F.struct("_key", "doc_id", "_size") <= F.col("_last"), F.lit(False)) & (F.col("_size") > 0)
+    out = out.withColumn("_times", F.col("_epochs") + within.cast("long")).where("_times > 0 and _size > 0")
+    return out.select(*columns, F.col("_size").alias("size"), "source_size", "target", (F.col("_times") * F.col("_size")).alias("taken"), F.col("_times").alias("times"))

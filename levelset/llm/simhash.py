@@ -148,7 +148,11 @@ def op10_simhash(spark, sf_dir):
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """``docs`` with one row for each component: the row of its smallest doc_id (of equal ids, any one row)."""
+    """``docs`` with one row for each component: the row of its smallest doc_id (of equal ids, any one row).
+
+    Rows without a doc_id cannot be named and all stay. Only ids travel to find the rows; the texts are dealt once, by doc_id, for the last join.
+    """
     groups = near_duplicates(docs)
-    keep = groups.select("doc_id", "component_id").where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(keep, docs["doc_id"].eqNullSafe(keep["_id"])).select(*docs.columns).dropDuplicates(["doc_id"])
+    firsts = groups.select(F.col("component_id").alias("doc_id")).distinct()
+    kept = docs.where("doc_id is not null").join(firsts, "doc_id", "left_semi")
+    return kept.dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import memo, per_text, table
+from levelset.llm.common import append_text, memo, per_text, table
 
 #: Bound of the training sample: so many texts of each class, by smallest hash of doc_id.
 TRAIN_PER_CLASS = 1_200
@@ -337,6 +337,15 @@ def toxicity(docs: DataFrame, labelled: DataFrame, labels: DataFrame) -> DataFra
     return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
 
+def without_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """Rows of ``docs`` below the threshold, by a model fitted to the labelled ones among them; no row moves."""
+    texts, y, rate = training_sample(docs, labels)
+    if not 0 < sum(y) < len(y):
+        return docs
+    model = _fitted(tuple(texts), tuple(y), rate)
+    return append_text(docs, lambda t: model.scores(t), "_toxic_score", "double").where(F.col("_toxic_score") < THRESHOLD).drop("_toxic_score")
+
+
 def op7_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return toxicity(docs, docs, table(spark, sf_dir, "labels"))
