@@ -91,3 +91,34 @@ FROM j LEFT JOIN v ON j.source IS NOT DISTINCT FROM v.source
 """
 
 SQL = {"op2_url_filter": OP2, "op8_host_rules": OP8, "op9_mixing": OP9}
+
+
+def _op6() -> str:
+    """Phrases by consecutive words, and the share of each template's words in each block of 48 words stepping 24."""
+    from levelset.llm.licenses import TEMPLATES
+
+    rows = ", ".join(f"({k}, '{label}', '{text.lower()}')" for k, (label, text) in enumerate(TEMPLATES))
+    return rf"""
+WITH base AS (
+  SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS ws FROM documents),
+pos AS (SELECT r, unnest(ws) AS w, unnest(range(len(ws))) AS i FROM base WHERE len(ws) > 0),
+seq AS (SELECT r, i, w, lead(w) OVER p AS w1, lead(w, 2) OVER p AS w2 FROM pos WINDOW p AS (PARTITION BY r ORDER BY i)),
+hit AS (
+  SELECT r, i, 'cc-by' AS label FROM seq WHERE w = 'cc' AND w1 = 'by'
+  UNION ALL SELECT r, i, 'gpl' FROM seq WHERE w = 'general' AND w1 = 'public' AND w2 = 'license'
+  UNION ALL SELECT r, i, 'reserved' FROM seq WHERE w = 'all' AND w1 = 'rights' AND w2 = 'reserved'),
+h AS (SELECT r, count(*) AS n_base, min(i) AS first_word, max(i) AS last_word, string_agg(DISTINCT label, ',' ORDER BY label) AS base_labels FROM hit GROUP BY r),
+t(k, label, txt) AS (VALUES {rows}),
+tw AS (SELECT DISTINCT k, label, unnest(regexp_extract_all(txt, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')) AS w FROM t),
+tn AS (SELECT k, label, count(*) AS n FROM tw GROUP BY ALL),
+bw AS (SELECT DISTINCT r, b, k, w FROM (SELECT p.r, unnest([p.i // 24, p.i // 24 - 1]) AS b, tw.k, p.w FROM pos p JOIN tw USING (w)) WHERE b >= 0),
+met AS (SELECT r, tn.label, c / tn.n AS share FROM (SELECT r, b, k, count(*) AS c FROM bw GROUP BY ALL) JOIN tn USING (k) WHERE c >= ceil(0.9 * tn.n - 1e-9)),
+m AS (SELECT r, max(share) AS best FROM met GROUP BY r),
+l AS (SELECT r, string_agg(DISTINCT label, ',' ORDER BY label) AS labels FROM (SELECT r, label FROM met UNION SELECT r, label FROM hit) GROUP BY r)
+SELECT doc_id, len(ws)::BIGINT AS n_words, coalesce(n_base, 0)::BIGINT AS n_base, first_word::BIGINT AS first_word, last_word::BIGINT AS last_word,
+       coalesce(base_labels, '') AS base_labels, coalesce(labels, '') AS labels, CASE WHEN n_base > 0 THEN 1.0 ELSE coalesce(best, 0.0) END::DOUBLE AS score
+FROM base LEFT JOIN h USING (r) LEFT JOIN m USING (r) LEFT JOIN l USING (r)
+"""
+
+
+SQL["op6_license_scan"] = _op6()
