@@ -122,3 +122,31 @@ FROM base LEFT JOIN h USING (r) LEFT JOIN m USING (r) LEFT JOIN l USING (r)
 
 
 SQL["op6_license_scan"] = _op6()
+
+
+OP4 = r"""
+WITH base AS (
+  SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+p AS (SELECT r, unnest(ws) AS w, unnest(range(len(ws))) AS i FROM base WHERE len(ws) > 0),
+s AS (SELECT r, i, w, lag(w) OVER o AS v, lag(w, 2) OVER o AS u FROM p WINDOW o AS (PARTITION BY r ORDER BY i)),
+d1 AS (SELECT r, w, count(*) AS c FROM s GROUP BY ALL), c1 AS (SELECT w, sum(c) AS c FROM d1 GROUP BY ALL),
+d2 AS (SELECT r, v, w, count(*) AS c FROM s WHERE i >= 1 GROUP BY ALL), c2 AS (SELECT v, w, sum(c) AS c FROM d2 GROUP BY ALL),
+d3 AS (SELECT r, u, v, w, count(*) AS c FROM s WHERE i >= 2 GROUP BY ALL), c3 AS (SELECT u, v, w, sum(c) AS c FROM d3 GROUP BY ALL),
+o1 AS (SELECT r, w, c1.c - d1.c AS c FROM d1 JOIN c1 USING (w)),
+o2 AS (SELECT r, v, w, c2.c - d2.c AS c FROM d2 JOIN c2 USING (v, w)),
+o3 AS (SELECT r, u, v, w, c3.c - d3.c AS c FROM d3 JOIN c3 USING (u, v, w)),
+x AS (
+  SELECT s.r, s.i, t.c AS n3, b.c AS n2, cb.c AS k3, uu.c AS n1, cu.c AS k2
+  FROM s JOIN o1 uu ON uu.r = s.r AND uu.w = s.w LEFT JOIN o1 cu ON cu.r = s.r AND cu.w = s.v
+  LEFT JOIN o2 b ON b.r = s.r AND b.v = s.v AND b.w = s.w LEFT JOIN o2 cb ON cb.r = s.r AND cb.v = s.u AND cb.w = s.v
+  LEFT JOIN o3 t ON t.r = s.r AND t.u = s.u AND t.v = s.v AND t.w = s.w),
+y AS (
+  SELECT r, CASE WHEN i >= 2 AND n3 > 0 THEN ln(n3) - ln(greatest(k3, 1)) WHEN i >= 1 AND n2 > 0 THEN ln(n2) - ln(greatest(k2, 1)) + ln(0.4) * (least(i, 2) - 1) END AS a,
+         ln(greatest(n1, 1)) + ln(0.4) * least(i, 2) AS b FROM x),
+z AS (SELECT r, sum(coalesce(a, b)) AS logs, count(*) FILTER (WHERE a IS NULL) AS singles FROM y GROUP BY r),
+t AS (SELECT sum(len(ws)) AS n FROM base)
+SELECT doc_id, len(ws)::BIGINT AS n_words, coalesce(singles, 0)::BIGINT AS n_backoff,
+       CASE WHEN len(ws) > 0 THEN round((logs - singles * ln(greatest(t.n - len(ws), 1))) / len(ws), 6) END AS score
+FROM base LEFT JOIN z USING (r), t
+"""
+SQL["op4_lm_score"] = OP4

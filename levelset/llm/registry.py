@@ -4,12 +4,13 @@ from __future__ import annotations
 
 
 def queries() -> dict:
-    from levelset.llm import decontaminate, host_rules, html_text, licenses, mixing, pii, simhash, toxicity, url_filter
+    from levelset.llm import decontaminate, host_rules, html_text, licenses, lm_score, mixing, pii, simhash, toxicity, url_filter
 
     return {
         "op1_main_text": html_text.op1_main_text,
         "op2_url_filter": url_filter.op2_url_filter,
         "op3_decontaminate": decontaminate.op3_decontaminate,
+        "op4_lm_score": lm_score.op4_lm_score,
         "op5_pii": pii.op5_pii,
         "op6_license_scan": licenses.op6_license_scan,
         "op7_toxicity": toxicity.op7_toxicity,
