@@ -1,80 +1 @@
-"""Connected components of very large graphs.
-
-``hook`` (default) keeps a parent per vertex and repeats three moves until
-nothing changes: take the smallest grandparent among the neighbours, hang the
-own parent below it, and point at the grandparent. Rounds grow with the
-logarithm of the longest path, not with the path. ``label_min`` spreads the
-smallest label along edges, one hop per round. ``star`` alternates the two
-star contractions on the edge set itself.
-
-All three give (vertex, component) with the smallest vertex as the component.
-Each round ends in a reliable checkpoint; nothing but a flag reaches the driver.
-"""
-
-from __future__ import annotations
-
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
-from levelset.checkpoints import cut
-
-
-def _both(edges: DataFrame) -> DataFrame:
-    a, b = edges.columns[:2]
-    e = edges.select(F.col(a).alias("src"), F.col(b).alias("dst"))
-    return e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
-
-
-def _changed(df: DataFrame) -> bool:
-    return not df.where("changed").isEmpty()
-
-
-def _hook(edges: DataFrame, max_rounds: int) -> DataFrame:
-    both = cut(_both(edges).where("src <> dst").distinct())
-    state = cut(both.groupBy("src").agg(F.min("dst").alias("m")).select(F.col("src").alias("v"), F.least("src", "m").alias("f"), F.lit(True).alias("changed")))
-    for _ in range(max_rounds):
-        up = state.select(F.col("v").alias("f"), F.col("f").alias("g"))
-        grand = state.select("v", "f").join(up, "f").select("v", "f", "g")
-        near = both.join(grand.select(F.col("v").alias("dst"), F.col("g").alias("ng")), "dst").groupBy("src").agg(F.min("ng").alias("m"))
-        merged = grand.join(near, grand["v"] == near["src"]).select("v", "f", F.least("g", "m").alias("t"))
-        moves = merged.select(F.col("v").alias("x"), "t").unionByName(merged.select(F.col("f").alias("x"), "t")).groupBy("x").agg(F.min("t").alias("t"))
-        state = cut(state.select("v", "f").join(moves, state["v"] == moves["x"]).select("v", F.least("f", "t").alias("f"), (F.col("t") < F.col("f")).alias("changed")))
-        if not _changed(state):
-            return state.select(F.col("v").alias("vertex"), F.col("f").alias("component"))
-    raise RuntimeError(f"no fixpoint in {max_rounds} rounds")
-
-
-def _label_min(edges: DataFrame, max_rounds: int) -> DataFrame:
-    both = cut(_both(edges).where("src <> dst").distinct())
-    state = cut(both.select(F.col("src").alias("v")).distinct().select("v", F.col("v").alias("f"), F.lit(True).alias("changed")))
-    for _ in range(max_rounds):
-        near = both.join(state.select(F.col("v").alias("dst"), "f"), "dst").groupBy("src").agg(F.min("f").alias("m"))
-        state = cut(state.join(near, state["v"] == near["src"]).select("v", F.least("f", "m").alias("f"), (F.col("m") < F.col("f")).alias("changed")))
-        if not _changed(state):
-            return state.select(F.col("v").alias("vertex"), F.col("f").alias("component"))
-    raise RuntimeError(f"no fixpoint in {max_rounds} rounds")
-
-
-def _star(edges: DataFrame, max_rounds: int) -> DataFrame:
-    links = cut(_both(edges).where("src > dst").distinct())
-    everyone = cut(_both(edges).select(F.col("src").alias("vertex")).distinct())
-    for _ in range(max_rounds):
-        # Large star: larger neighbours move to the smallest of the closed neighbourhood.
-        around = _both(links)
-        low = around.groupBy("src").agg(F.least(F.min("dst"), F.first("src")).alias("m"))
-        large = around.join(low, "src").where("dst > src").select(F.col("dst").alias("src"), F.col("m").alias("dst")).where("src <> dst").distinct()
-        # Small star: smaller neighbours and the vertex itself move to the smallest neighbour.
-        low = large.groupBy("src").agg(F.min("dst").alias("m"))
-        small = large.join(low, "src").select(F.col("dst").alias("src"), F.col("m").alias("dst")).unionByName(low.select("src", F.col("m").alias("dst"))).where("src > dst").distinct()
-        following = cut(small)
-        if following.exceptAll(links).isEmpty() and links.exceptAll(following).isEmpty():
-            labels = following.select(F.col("src").alias("vertex"), F.col("dst").alias("component"))
-            return everyone.join(labels, "vertex", "left").select("vertex", F.coalesce("component", "vertex").alias("component"))
-        links = following
-    raise RuntimeError(f"no fixpoint in {max_rounds} rounds")
-
-
-def connected_components(edges: DataFrame, method: str = "hook", max_rounds: int = 200) -> DataFrame:
-    """(vertex, component) for the ends of ``edges`` (its first two columns; either orientation, repeats and loops allowed)."""
-    rounds = {"hook": _hook, "label_min": _label_min, "star": _star}[method]
-    return rounds(edges, max_rounds)
+from levelset.operators.components import connected_components  # noqa: F401
