@@ -14,7 +14,9 @@ from levelset.functions.ids import owner, strand
 from levelset.operators.graph import Graph
 from levelset.operators.heavy import placed_edges, tagged_edges
 
-BY_LEVEL = Window.orderBy("level")  # windows over one row per level
+def by_level():
+    """A window over one row per level."""
+    return Window.orderBy("level")
 
 
 def ordered_edges(graph: Graph) -> DataFrame:
@@ -34,9 +36,9 @@ def facts(tree: DataFrame, graph: Graph) -> DataFrame:
 def level_profile(tree: DataFrame, graph: Graph, switch_ratio: float = 1.0) -> DataFrame:
     """Frontier, unvisited and probes per level, the direction of the vertex rule, and edges checked."""
     per = facts(tree, graph).where("level is not null").groupBy("level").agg(F.count("*").alias("frontier_vertices"), F.sum("degree").alias("frontier_edges"), F.sum(F.coalesce("pos", F.lit(0))).alias("hits"))
-    upto = BY_LEVEL.rowsBetween(Window.unboundedPreceding, 0)
+    upto = by_level().rowsBetween(Window.unboundedPreceding, 0)
     per = per.withColumn("unvisited_vertices", F.lit(graph.n) - F.sum("frontier_vertices").over(upto)).withColumn("unvisited_edges", F.lit(graph.directed) - F.sum("frontier_edges").over(upto))
-    ahead = lambda c: F.coalesce(F.lead(c).over(BY_LEVEL), F.lit(0))
+    ahead = lambda c: F.coalesce(F.lead(c).over(by_level()), F.lit(0))
     per = per.withColumn("probes", ahead("hits") + F.col("unvisited_edges") - ahead("frontier_edges"))
     per = per.withColumn("direction", F.when(F.col("frontier_edges") > switch_ratio * F.col("unvisited_vertices"), "up").otherwise("down"))
     checked = F.when(F.col("direction") == "up", F.col("probes")).otherwise(F.col("frontier_edges"))
@@ -75,9 +77,9 @@ def probe_counts(tree: DataFrame, graph: Graph, policy: str = "first", threads:
     else:
         raise ValueError(f"unknown policy {policy!r}")
     per = f.where("level is not null").groupBy("level").agg(F.sum("degree").alias("fe"), F.sum(F.coalesce(hit, F.lit(0))).cast("long").alias("hit"))
-    upto = BY_LEVEL.rowsBetween(Window.unboundedPreceding, 0)
+    upto = by_level().rowsBetween(Window.unboundedPreceding, 0)
     left = F.lit(graph.directed) - F.sum("fe").over(upto)
-    ahead = lambda c: F.coalesce(F.lead(c).over(BY_LEVEL), F.lit(0))
+    ahead = lambda c: F.coalesce(F.lead(c).over(by_level()), F.lit(0))
     return per.select("level", (ahead("hit") + left - ahead("fe")).alias("probes"))
 
 

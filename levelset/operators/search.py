@@ -128,8 +128,7 @@ def search(graph: Graph, root: int | None = None, config: SearchConfig | None =
             root = graph.default_root()
         began = time.time()
         degree = graph.adjacency.select(F.col("src").alias("vertex"), "degree")
-        seed = degree.where(F.col("vertex") == root).select("vertex", F.lit(0).alias("level"), F.col("vertex").alias("parent"), "degree")
-        seed = seed.repartition(graph.partitions, "vertex")
+        seed = degree.where(F.col("vertex") == root).select("vertex", F.lit(0).alias("level"), F.lit(root).cast("long").alias("parent"), "degree")  # a literal: an alias of vertex would pass for the partitioning
         frontier, got = _observed(seed)
         if not got["n"]:
             raise ValueError(f"root {root} is no vertex with an edge")

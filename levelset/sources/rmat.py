@@ -21,7 +21,7 @@ def thresholds(abcd=QUADRANTS) -> tuple[int, int, int]:
     ends, total = [], 0.0
     for q in abcd[:3]:
         total += q
-        ends.append(int(round(total, 12) * 2**32))
+        ends.append(round(round(total, 12) * 2**32))
     return tuple(ends)
 
 
