@@ -90,6 +90,14 @@ def append_text(df: DataFrame, work: Callable[[list], list], name: str, kind: st
     return df.mapInArrow(run, fields)
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that ``df`` does not have, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def ascii_lower(col):
     """A-Z to a-z and nothing else (``lower`` would also fold other scripts)."""
     return F.translate(col, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")

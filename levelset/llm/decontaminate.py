@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import LOWER_AZ, append_text, table, text_steps
+from levelset.llm.common import LOWER_AZ, append_text, table, text_steps, unused
 
 #: Production parameters: window length and step, edit budget of a full window, q-gram length, shortest item.
 WINDOW, STEP, EDITS, Q, MIN_ITEM = 64, 16, 3, 10, 24
@@ -239,5 +239,6 @@ def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
             found = set(_found(held.value, list(range(len(texts))), texts)["doc_id"])
             return [k in found for k in range(len(texts))]
 
-        docs = append_text(docs, hit, "_contaminated", "boolean").where(~F.col("_contaminated")).drop("_contaminated")
+        name = unused(docs, "_contaminated")
+        docs = append_text(docs, hit, name, "boolean").where(~F.col(name)).drop(name)
     return docs

@@ -119,15 +119,17 @@ def mixed_documents(docs: DataFrame, weight: Column | None = None, seed: int = S
     """The mix itself: rows of ``docs`` that it takes, with size, source_size, target, taken and times (whole texts).
 
     The sample's edge in each source (its last key) is found on ids and sizes alone, so no text is
-    dealt. Rows equal to the edge row in doc_id and size are taken with it.
+    dealt. Rows equal to the edge row in doc_id and size are taken with it. Columns of ``docs`` that
+    are named like the figures give way to them.
     """
     columns = docs.columns
     rows = _placed(docs, weight, seed, cycle, max_epochs)
     last = F.max(F.when(F.col("_extra") > 0, F.struct("_key", "doc_id", "_size")))
     edges = cut(rows.groupBy(F.col("source").alias("_source")).agg(F.first("source_size").alias("source_size"), F.first("target").alias("target"), F.first("_epochs").alias("_epochs"), last.alias("_last")))
     small = edges.count() <= BROADCAST_SOURCES
-    out = docs.withColumns({f"_c{k}": c for k, c in enumerate(_base(docs, weight, seed))}).withColumnsRenamed({"_c0": "_size", "_c1": "_key"})
+    out = docs.select(F.struct(*columns).alias("_row"), "source", "doc_id", *_base(docs, weight, seed))
     out = out.join(F.broadcast(edges) if small else edges, F.col("source").eqNullSafe(F.col("_source")))
     within = F.coalesce(F.struct("_key", "doc_id", "_size") <= F.col("_last"), F.lit(False)) & (F.col("_size") > 0)
     out = out.withColumn("_times", F.col("_epochs") + within.cast("long")).where("_times > 0 and _size > 0")
-    return out.select(*columns, F.col("_size").alias("size"), "source_size", "target", (F.col("_times") * F.col("_size")).alias("taken"), F.col("_times").alias("times"))
+    own = [F.col(f"_row.`{c}`").alias(c) for c in columns if c not in ("size", "source_size", "target", "taken", "times")]
+    return out.select(*own, F.col("_size").alias("size"), "source_size", "target", (F.col("_times") * F.col("_size")).alias("taken"), F.col("_times").alias("times"))

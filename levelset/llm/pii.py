@@ -287,7 +287,7 @@ def redacted(docs: DataFrame) -> DataFrame:
     Spans of different kinds that overlap are replaced as one, under the first one's kind.
     """
     columns = docs.columns
-    found = with_spans(docs.withColumn("_had", F.col("text")))
+    found = with_spans(docs.select(F.struct(*columns).alias("_row"), "text"))
     merged = F.expr(
         "aggregate(array_sort(transform(spans, s -> struct(s.start AS start, s.end AS end, s.k AS k))), cast(array() AS array<struct<start:int,end:int,k:int>>), "
         "(out, s) -> CASE WHEN size(out) > 0 AND element_at(out, -1).end > s.start "
@@ -300,7 +300,6 @@ def redacted(docs: DataFrame) -> DataFrame:
         f"(a, s) -> struct(s.end AS at, concat(a.out, array(substring(_text, a.at + 1, s.start - a.at), element_at(array({names}), s.k + 1))) AS out), "
         "a -> concat(array_join(a.out, ''), substring(_text, a.at + 1)))"
     )
-    out = found.withColumn("_cuts", merged).withColumn("text", F.when(F.size("_cuts") > 0, text).otherwise(F.col("_had")))
-    if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.when(F.size("_cuts") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars")))
-    return out.select(*columns)
+    out = found.withColumn("_cuts", merged).withColumn("text", F.when(F.size("_cuts") > 0, text).otherwise(F.col("_row.text")))
+    made = {"text": F.col("text"), "n_chars": F.when(F.size("_cuts") > 0, F.length("text").cast("long")).otherwise(F.col("_row.n_chars") if "n_chars" in columns else None)}
+    return out.select(*[made[c].alias(c) if c in made else F.col(f"_row.`{c}`").alias(c) for c in columns])

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import append_text, memo, per_text, table
+from levelset.llm.common import append_text, memo, per_text, table, unused
 
 #: Bound of the training sample: so many texts of each class, by smallest hash of doc_id.
 TRAIN_PER_CLASS = 1_200
@@ -317,7 +317,7 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_P
     for r in rows.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")).collect():
         found[r["doc_id"]] = (r["text"], int(r["toxic"]))
     pairs = [found[k] for k in sorted(found)]
-    share = wanted.agg((F.sum(F.when(F.col("toxic") == 1, 1).otherwise(0)) + 1) / (F.count("*") + 2)).first()[0]
+    share = wanted.agg((F.count(F.when(F.col("toxic") == 1, 1)) + 1) / (F.count("*") + 2)).first()[0]
     return [p[0] for p in pairs], [p[1] for p in pairs], round(float(share), 6)
 
 
@@ -343,7 +343,8 @@ def without_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     if not 0 < sum(y) < len(y):
         return docs
     model = _fitted(tuple(texts), tuple(y), rate)
-    return append_text(docs, lambda t: model.scores(t), "_toxic_score", "double").where(F.col("_toxic_score") < THRESHOLD).drop("_toxic_score")
+    score = unused(docs, "_toxic_score")
+    return append_text(docs, model.scores, score, "double").where(F.col(score) < THRESHOLD).drop(score)
 
 
 def op7_toxicity(spark, sf_dir):
