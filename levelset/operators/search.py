@@ -188,7 +188,7 @@ def search_many(graph: Graph, roots: list[int], mode: str = "batched", **options
     if mode == "sequential":
         out = None
         for r in roots:
-            t = search(graph, r, **options).tree.select(F.lit(r).alias("root"), "vertex", "level", "parent")
+            t = search(graph, r, **options).tree.select(F.lit(r).cast("long").alias("root"), "vertex", "level", "parent")
             out = t if out is None else out.unionByName(t)
         return out
     if len(roots) > 64:
