@@ -38,7 +38,7 @@ from levelset.llm.common import cut, table, text_steps
 #: Production parameters: longest n-gram, price of cutting a context.
 ORDER, BACKOFF = 3, 0.4
 #: Characters of a block, and of corpus for each partition of the count table.
-BLOCK_CHARS, PARTITION_CHARS = 12_000_000, 20_000_000
+BLOCK_CHARS, PARTITION_CHARS = 10_000_000, 20_000_000
 _MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 
 
@@ -51,30 +51,43 @@ def _unpacked(data: bytes, n: int) -> np.ndarray:
     return np.frombuffer(raw, "<u4" if len(raw) == 4 * n else "<u8").astype(np.int64)
 
 
+def _distinct(key: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the distinct keys: where each stands first, which one is at each place, and how often each occurs."""
+    order = np.argsort(key, kind="stable").astype(np.int32)
+    ranked = key[order]
+    new = np.concatenate((np.ones(min(1, len(key)), bool), ranked[1:] != ranked[:-1]))
+    del ranked
+    which = np.empty(len(key), np.int32)
+    which[order] = np.cumsum(new, dtype=np.int32) - 1
+    begin = np.flatnonzero(new)
+    return order[begin], which, np.diff(np.append(begin, len(key)))
+
+
 class Grams:
     """The n-grams of a block of texts: distinct ones with hash and count, and which stands at each place."""
 
     def __init__(self, texts: list[bytes], order: int):
         place: dict[bytes, int] = {}
         put = place.setdefault
-        ids: list[int] = []
         self.lengths = np.zeros(len(texts), np.int64)
+        parts = []
         for k, t in enumerate(texts):
             ws = t.split()
             self.lengths[k] = len(ws)
-            ids += [put(w, len(place)) for w in ws]
-        self.text = np.repeat(np.arange(len(texts)), self.lengths)
-        self.at = np.arange(len(ids)) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)
-        level = np.asarray(ids, np.int64)
+            parts.append(np.fromiter((put(w, len(place)) for w in ws), np.int32, len(ws)))
+        level = np.concatenate(parts) if parts else np.zeros(0, np.int32)
+        del parts
+        self.text = np.repeat(np.arange(len(texts), dtype=np.int32), self.lengths)
+        self.at = (np.arange(len(level)) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)).astype(np.int32)
         words = np.fromiter((xxhash.xxh64_intdigest(w) for w in place), np.uint64, len(place))
-        hashes, counts = [words], [np.bincount(level, minlength=len(words))]
+        place.clear()
+        hashes, counts = [words], [np.bincount(level, minlength=len(words)).astype(np.int64)]
         self.of: list[np.ndarray] = [level]  # per order: index of the n-gram that ends at each place (-1: none)
         last, last_hash = level, words
         base, self.bases = 0, [0]
         for n in range(1, order):
-            ends = np.flatnonzero(self.at >= n)
-            key = last[ends - 1] * max(1, len(words)) + level[ends]
-            _, first, inv, count = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
+            ends = np.flatnonzero(self.at >= n).astype(np.int32)
+            first, inv, count = _distinct(last[ends - 1].astype(np.int64) * max(1, len(words)) + level[ends])
             h = last_hash[last[ends - 1][first]] * np.uint64(_MIX[0]) + words[level[ends][first]] + np.uint64(n)
             h = (h ^ (h >> np.uint64(29))) * np.uint64(_MIX[1])
             h ^= h >> np.uint64(32)
@@ -82,7 +95,7 @@ class Grams:
             self.bases.append(base)
             hashes.append(h)
             counts.append(count)
-            last = np.full(len(ids), -1, np.int64)
+            last = np.full(len(level), -1, np.int32)
             last[ends] = inv
             last_hash = h
             self.of.append(last)
@@ -100,8 +113,7 @@ class Grams:
         for n in range(order):
             of = self.of[n]
             there = np.flatnonzero(of >= 0)
-            key = self.text[there] * (int(of.max(initial=0)) + 1) + of[there]
-            _, inv, own = np.unique(key, return_inverse=True, return_counts=True)
+            _, inv, own = _distinct(self.text[there].astype(np.int64) * (int(of.max(initial=0)) + 1) + of[there])
             rest = np.zeros(len(of), np.int64)
             rest[there] = totals[self.bases[n] + of[there]] - own[inv]
             others.append(rest)
