@@ -178,7 +178,7 @@ def _daily(w):
 
 add("fn_date_graph", lambda w: _daily(w), "SELECT strftime(ts, '%Y-%m-%d') AS day, count(DISTINCT date_trunc('hour', ts)) AS hours, count(DISTINCT (user_id, props)) AS edges, min(date_diff('day', DATE '2024-01-01', ts::DATE))::INT AS since FROM events GROUP BY 1")
 add("fn_bits", lambda w: w.graph(OP).degrees.select("src", F.bit_count("src").cast("int").alias("ones"), F.shiftright("src", 6).alias("word"), F.col("src").bitwiseAND(F.lit(63)).alias("bit"), F.pmod("src", F.lit(7)).alias("m"), F.round(F.log2("degree"), 6).alias("lg")), ctes(OP) + "SELECT src, bit_count(src)::INT AS ones, src >> 6 AS word, src & 63 AS bit, src % 7 AS m, round(log2(degree), 6) AS lg FROM deg")
-add("fn_array_nbrs", lambda w: w.graph(OP).adjacency.select("src", F.aggregate("nbrs", F.lit(0).cast("long"), lambda s, x: s + x).alias("total"), F.size(F.filter("nbrs", lambda x: x % 16 == 2)).alias("even"), F.element_at(F.slice("nbrs", 1, 2), -1).alias("second"), F.array_position("nbrs", F.array_max("nbrs")).alias("last_at"), F.size(F.array_intersect("nbrs", F.transform(F.sequence(F.lit(0), F.lit(31)), lambda k: (k * 8 + 2).cast("long")))).alias("low")), ctes(OP) + "SELECT src, sum(dst)::BIGINT AS total, count(*) FILTER (WHERE dst % 16 = 2)::INT AS even, max(dst) FILTER (WHERE pos <= 2) AS second, count(*) AS last_at, count(*) FILTER (WHERE dst < 256 AND dst % 8 = 2)::INT AS low FROM adj GROUP BY src".replace(")::INT AS even", ") AS even").replace(")::INT AS low", ") AS low"))
+add("fn_array_nbrs", lambda w: w.graph(OP).adjacency.select("src", F.aggregate("nbrs", F.lit(0).cast("long"), lambda s, x: s + x).alias("total"), F.size(F.filter("nbrs", lambda x: x % 16 == 2)).alias("even"), F.element_at(F.slice("nbrs", 1, 2), -1).alias("second"), F.array_position("nbrs", F.array_max("nbrs")).alias("last_at"), F.size(F.array_intersect("nbrs", F.transform(F.sequence(F.lit(0), F.lit(31)), lambda k: (k * 8 + 2).cast("long")))).alias("low")), ctes(OP) + "SELECT src, sum(dst)::BIGINT AS total, CAST(count(*) FILTER (WHERE dst % 16 = 2) AS INT) AS even, max(dst) FILTER (WHERE pos <= 2) AS second, count(*) AS last_at, CAST(count(*) FILTER (WHERE dst < 256 AND dst % 8 = 2) AS INT) AS low FROM adj GROUP BY src")
 add("fn_map_stats", lambda w: w.graph("entity").degrees.groupBy((F.col("src") % 8).alias("k")).agg(F.count("*").alias("n")).groupBy().agg(F.map_from_entries(F.collect_list(F.struct(F.col("k"), F.col("n")))).alias("m")).select(F.explode("m").alias("kind", "vertices")), ctes("entity") + "SELECT src % 8 AS kind, count(*) AS vertices FROM deg GROUP BY 1")
 add("fn_json_props", lambda w: table(w.spark, w.sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"), F.from_json("props", "k long")["k"].alias("k2"), F.to_json(F.struct("event_type")).alias("j")), "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k, json_extract_string(props, '$.k')::BIGINT AS k2, '{\"event_type\":\"' || event_type || '\"}' AS j FROM events")
 add("sample_roots", lambda w: w.spark.createDataFrame([(i, v) for i, v in enumerate(w.graph(OP).roots(8))], "i int, vertex bigint"), ctes(OP) + "SELECT (row_number() OVER (ORDER BY md5('42:' || src), src) - 1)::INT AS i, src AS vertex FROM deg QUALIFY i < 8")
