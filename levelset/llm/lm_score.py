@@ -102,10 +102,10 @@ class Grams:
         self.hashes, self.counts = np.concatenate(hashes), np.concatenate(counts)
 
     def dealt(self, partitions: int) -> tuple[np.ndarray, np.ndarray]:
-        """The n-grams in order of partition, and where each partition begins among them."""
-        part = ((self.hashes >> np.uint64(48)) * np.uint64(partitions) >> np.uint64(16)).astype(np.int64)
-        order = np.argsort(part, kind="stable")
-        return order, np.searchsorted(part[order], np.arange(partitions + 1))
+        """The n-grams in order of hash, and where each partition begins among them."""
+        order = np.argsort(self.hashes).astype(np.int32)
+        part = ((self.hashes[order] >> np.uint64(48)) * np.uint64(partitions) >> np.uint64(16)).astype(np.int32)  # ascends with the hash
+        return order, np.searchsorted(part, np.arange(partitions + 1))
 
     def sums(self, totals: np.ndarray, order: int, backoff: float) -> tuple[np.ndarray, np.ndarray]:
         """Per text: the sum of logs without the corpus size, and how many words fell back to it."""
@@ -147,7 +147,7 @@ def _blocks(batches):
             yield step.column(0), texts
 
 
-MESSAGE = pa.schema([("block", pa.int64()), ("part", pa.int32()), ("n", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())])
+MESSAGE = pa.schema([("block", pa.int64()), ("part", pa.int32()), ("n", pa.int64()), ("keys", pa.binary()), ("high", pa.binary()), ("counts", pa.binary())])
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -160,18 +160,20 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     partitions = min(65_536, max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(chars) // PARTITION_CHARS)))
     rows = docs.select(F.col("doc_id").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    names = "block long, part int, n long, keys binary, counts binary"
+    names = "block long, part int, n long, keys binary, high binary, counts binary"
+    shift = np.uint64(16 - max(0, partitions - 1).bit_length())  # 48 bits beside the partition's own
     id_kind = dict(docs.dtypes)["doc_id"]
 
     def ask(batches):
         for ids, texts in _blocks(batches):
             g = Grams(texts, order)
             deal, begin = g.dealt(partitions)
-            keys = np.ascontiguousarray(g.hashes[deal].view(np.uint8).reshape(-1, 8)[:, :6])
+            keys = g.hashes[deal] >> shift
             counts, block, out = g.counts[deal], _name(ids.to_pylist(), texts), []
             for p in np.flatnonzero(np.diff(begin)).tolist():
                 a, b = begin[p], begin[p + 1]
-                out.append((block, p, int(b - a), keys[a:b].tobytes(), _packed(counts[a:b])))
+                steps = np.diff(keys[a:b], prepend=np.uint64(0))  # of ascending keys: 32 bits and a little
+                out.append((block, p, int(b - a), steps.astype("<u4").tobytes(), _packed(steps >> np.uint64(32)), _packed(counts[a:b])))
                 if len(out) == 16:
                     yield _rows(out)
                     out = []
@@ -180,17 +182,17 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
 
     def add(t: pa.Table) -> pa.Table:
         n = t["n"].to_numpy()
-        raw = np.zeros((int(n.sum()), 8), np.uint8)
-        raw[:, :6] = np.concatenate([np.frombuffer(x.as_buffer(), np.uint8).reshape(-1, 6) for x in t["keys"]])
+        steps = [np.frombuffer(x.as_buffer(), "<u4").astype(np.int64) + (_unpacked(y.as_py(), k) << 32) for x, y, k in zip(t["keys"], t["high"], n.tolist())]
+        key = np.concatenate([np.cumsum(x) for x in steps])
+        del steps
         counts = np.concatenate([_unpacked(x.as_py(), k) for x, k in zip(t["counts"], n.tolist())])
-        key = raw.view(np.uint64).ravel()
         order_ = np.argsort(key)
         new = np.concatenate(([True], key[order_][1:] != key[order_][:-1]))
         group = np.cumsum(new) - 1
         total = np.zeros(len(key), np.int64)
         total[order_] = np.add.reduceat(counts[order_], np.flatnonzero(new))[group]
         ends = np.cumsum(n)
-        return pa.Table.from_batches([_rows([(b, p, int(k), b"", _packed(total[e - k : e])) for b, p, k, e in zip(t["block"].to_pylist(), t["part"].to_pylist(), n.tolist(), ends.tolist())])])
+        return pa.Table.from_batches([_rows([(b, p, int(k), b"", b"", _packed(total[e - k : e])) for b, p, k, e in zip(t["block"].to_pylist(), t["part"].to_pylist(), n.tolist(), ends.tolist())])])
 
     def carry(batches):
         for ids, texts in _blocks(batches):
@@ -199,7 +201,7 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
             with pa.ipc.new_stream(sink, pa.schema([("doc_id", ids.type)])) as w:
                 w.write_batch(pa.RecordBatch.from_arrays([ids], names=["doc_id"]))
             head = len(lengths).to_bytes(8, "little") + lengths.tobytes() + sink.getvalue().to_pybytes()
-            yield _rows([(_name(ids.to_pylist(), texts), -1, len(head), zstandard.ZstdCompressor(level=3).compress(b"".join(texts)), head)])
+            yield _rows([(_name(ids.to_pylist(), texts), -1, len(head), zstandard.ZstdCompressor(level=3).compress(b"".join(texts)), b"", head)])
 
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
