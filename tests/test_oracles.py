@@ -1,6 +1,7 @@
 """A selection of the registered queries against their DuckDB SQL at the smallest scale."""
 
 import duckdb
+import pandas as pd
 import pytest
 
 import __spark_entry__ as entry
@@ -16,7 +17,7 @@ CHECKED = [
 
 def as_rows(frame):
     frame = frame[sorted(frame.columns)]
-    value = lambda v: None if v is None or v != v else round(float(v), 6) if isinstance(v, (int, float)) or hasattr(v, "dtype") else str(v)
+    value = lambda v: None if pd.isna(v) else round(float(v), 6) if isinstance(v, (int, float)) or hasattr(v, "dtype") else str(v)
     return sorted((tuple(value(v) for v in row) for row in frame.itertuples(index=False)), key=repr)
 
 
