@@ -8,7 +8,11 @@ smallest label along edges, one hop per round. ``star`` alternates the two
 star contractions on the edge set itself.
 
 All three give (vertex, component) with the smallest vertex as the component.
-Each round ends in a reliable checkpoint; nothing but a flag reaches the driver.
+Each round ends in a reliable checkpoint; nothing but counts and flags reach the driver.
+
+A hub of many links, or a root that many vertices point at, is one key of a join.
+Keys that hold more than a ten-thousandth of all rows are fewer than ten thousand,
+so their values are broadcast and their rows never meet in one task.
 """
 
 from __future__ import annotations
@@ -25,6 +29,24 @@ def _both(edges: DataFrame) -> DataFrame:
     return e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
 
 
+#: A key is heavy with more than this share of all rows (so the heavy ones are bounded), and more rows than the floor.
+HEAVY_KEYS, HEAVY_FLOOR = 10_000, 100
+
+
+def heavy_keys(rows: DataFrame, key: str, total: int) -> DataFrame | None:
+    """Keys with more than a HEAVY_KEYS-th of the ``total`` rows, fewer than HEAVY_KEYS of them; None where there are none."""
+    out = cut(rows.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > max(HEAVY_FLOOR, total // HEAVY_KEYS)).select(key))
+    return None if out.isEmpty() else out
+
+
+def looked_up(rows: DataFrame, key: str, values: DataFrame, heavy: DataFrame | None) -> DataFrame:
+    """``rows`` joined with ``values`` (one row a key); heavy keys by broadcast, the others by a shuffle."""
+    if heavy is None:
+        return rows.join(values, key)
+    few = values.join(F.broadcast(heavy), key, "left_semi")
+    return rows.join(F.broadcast(few), key).unionByName(rows.join(F.broadcast(heavy), key, "left_anti").join(values, key))
+
+
 def _changed(df: DataFrame) -> bool:
     return not df.where("changed").isEmpty()
 
@@ -32,10 +54,11 @@ def _changed(df: DataFrame) -> bool:
 def _hook(edges: DataFrame, max_rounds: int) -> DataFrame:
     both = cut(_both(edges).where("src <> dst").distinct())
     state = cut(both.groupBy("src").agg(F.min("dst").alias("m")).select(F.col("src").alias("v"), F.least("src", "m").alias("f"), F.lit(True).alias("changed")))
+    hubs, vertices = heavy_keys(both, "dst", both.count()), state.count()
     for _ in range(max_rounds):
         up = state.select(F.col("v").alias("f"), F.col("f").alias("g"))
-        grand = state.select("v", "f").join(up, "f").select("v", "f", "g")
-        near = both.join(grand.select(F.col("v").alias("dst"), F.col("g").alias("ng")), "dst").groupBy("src").agg(F.min("ng").alias("m"))
+        grand = cut(looked_up(state.select("v", "f"), "f", up, heavy_keys(state, "f", vertices)).select("v", "f", "g"))
+        near = looked_up(both, "dst", grand.select(F.col("v").alias("dst"), F.col("g").alias("ng")), hubs).groupBy("src").agg(F.min("ng").alias("m"))
         merged = grand.join(near, grand["v"] == near["src"]).select("v", "f", F.least("g", "m").alias("t"))
         moves = merged.select(F.col("v").alias("x"), "t").unionByName(merged.select(F.col("f").alias("x"), "t")).groupBy("x").agg(F.min("t").alias("t"))
         state = cut(state.select("v", "f").join(moves, state["v"] == moves["x"]).select("v", F.least("f", "t").alias("f"), (F.col("t") < F.col("f")).alias("changed")))
@@ -47,8 +70,9 @@ def _hook(edges: DataFrame, max_rounds: int) -> DataFrame:
 def _label_min(edges: DataFrame, max_rounds: int) -> DataFrame:
     both = cut(_both(edges).where("src <> dst").distinct())
     state = cut(both.select(F.col("src").alias("v")).distinct().select("v", F.col("v").alias("f"), F.lit(True).alias("changed")))
+    hubs = heavy_keys(both, "dst", both.count())
     for _ in range(max_rounds):
-        near = both.join(state.select(F.col("v").alias("dst"), "f"), "dst").groupBy("src").agg(F.min("f").alias("m"))
+        near = looked_up(both, "dst", state.select(F.col("v").alias("dst"), "f"), hubs).groupBy("src").agg(F.min("f").alias("m"))
         state = cut(state.join(near, state["v"] == near["src"]).select("v", F.least("f", "m").alias("f"), (F.col("m") < F.col("f")).alias("changed")))
         if not _changed(state):
             return state.select(F.col("v").alias("vertex"), F.col("f").alias("component"))
@@ -61,11 +85,13 @@ def _star(edges: DataFrame, max_rounds: int) -> DataFrame:
     for _ in range(max_rounds):
         # Large star: larger neighbours move to the smallest of the closed neighbourhood.
         around = _both(links)
+        hubs = heavy_keys(around, "src", 2 * links.count())
         low = around.groupBy("src").agg(F.least(F.min("dst"), F.first("src")).alias("m"))
-        large = around.join(low, "src").where("dst > src").select(F.col("dst").alias("src"), F.col("m").alias("dst")).where("src <> dst").distinct()
+        large = looked_up(around, "src", low, hubs).where("dst > src").select(F.col("dst").alias("src"), F.col("m").alias("dst")).where("src <> dst").distinct()
+        large = cut(large)
         # Small star: smaller neighbours and the vertex itself move to the smallest neighbour.
         low = large.groupBy("src").agg(F.min("dst").alias("m"))
-        small = large.join(low, "src").select(F.col("dst").alias("src"), F.col("m").alias("dst")).unionByName(low.select("src", F.col("m").alias("dst"))).where("src > dst").distinct()
+        small = looked_up(large, "src", low, heavy_keys(large, "src", large.count())).select(F.col("dst").alias("src"), F.col("m").alias("dst")).unionByName(low.select("src", F.col("m").alias("dst"))).where("src > dst").distinct()
         following = cut(small)
         if following.exceptAll(links).isEmpty() and links.exceptAll(following).isEmpty():
             labels = following.select(F.col("src").alias("vertex"), F.col("dst").alias("component"))

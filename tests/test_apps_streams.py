@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from levelset.operators import paths as P
-from levelset.operators.components import connected_components
+from levelset.operators.components import connected_components, heavy_keys
 from levelset.operators.dictionary import vertex_dictionary
 from levelset.operators.graph import build_graph
 from levelset.operators.search import search
@@ -30,6 +30,15 @@ def test_components_of_a_long_path(spark):
     assert got.where("component <> 0").isEmpty() and got.count() == 201
 
 
+@pytest.mark.parametrize("method", ["hook", "label_min", "star"])
+def test_components_of_hubs(spark, method):
+    """Hubs beyond the heavy floor, a path between them, and an edge elsewhere."""
+    edges = [(0, k) for k in range(10, 400)] + [(500, k) for k in range(600, 900)] + [(399, 1000), (1000, 600), (2000, 2001)]
+    assert heavy_keys(pairs_of(spark, edges), "a", len(edges)).count() == 2
+    got = {r["vertex"]: r["component"] for r in connected_components(pairs_of(spark, edges), method).collect()}
+    assert got == {v: 2000 if v >= 2000 else 0 for e in edges for v in e}
+
+
 def test_paths(spark):
     g = build_graph(pairs_of(spark, [(0, 1), (1, 2), (2, 3), (0, 4), (4, 3), (7, 8)]))
     steps = [r["vertex"] for r in P.shortest_path(g, 0, 3).orderBy("step").collect()]
