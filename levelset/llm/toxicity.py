@@ -30,7 +30,7 @@ from levelset.llm.common import append_text, memo, per_text, table, unused
 TRAIN_PER_CLASS = 1_200
 WINDOW, STRIDE = 32, 16
 HIDDEN, WORD_DIM, CHAR_DIM, ATTENTION = 8, 8, 8, 8
-VOCABULARY, TRIGRAMS, MIN_TEXTS = 6_000, 8_192, 3
+TRIGRAMS, MIN_TEXTS = 8_192, 3
 EPOCHS, BATCH, RATE, SEED, THRESHOLD = 8, 128, 0.01, 7, 0.7
 STRIP = ".,;:!?\"'()[]{}<>*#$%&|-_/\\"
 
@@ -208,7 +208,7 @@ def _associations(texts: list[str], y: np.ndarray) -> Inputs:
             seen.setdefault(w, []).append(k)
     n1 = max(1, int(y.sum()))
     n0 = max(1, len(y) - n1)
-    frequent = sorted((w for w, v in seen.items() if len(v) >= MIN_TEXTS), key=lambda w: (-len(seen[w]), w))[:VOCABULARY]
+    frequent = sorted((w for w, v in seen.items() if len(v) >= MIN_TEXTS), key=lambda w: (-len(seen[w]), w))
     word_table = (0.1 * r.standard_normal((len(frequent) + 1, WORD_DIM))).astype(np.float32)
     word_table[0] = 0
     for i, w in enumerate(frequent):

@@ -281,6 +281,22 @@ def test_toxicity_on_the_held_out_third(spark):
     assert all((zlib.crc32(str(k).encode()) % 3 == 1) for k in seen.doc_id)
 
 
+def test_no_frequent_word_is_left_out():
+    texts = [f"common{k} words{k}" for k in range(4_000) for _ in range(toxicity.MIN_TEXTS)] + ["slur here"] * toxicity.MIN_TEXTS
+    y = np.array([0] * (len(texts) - toxicity.MIN_TEXTS) + [1] * toxicity.MIN_TEXTS)
+    got = toxicity._associations(texts, y)
+    assert len(got.vocabulary) == 8_002 and got.word_table[got.vocabulary["slur"], 0] > 2
+
+
+def test_toxicity_of_each_language_on_the_held_out_third(spark):
+    sf = "/root/testdata/sf0.1"
+    d, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    seen = toxicity.toxicity(d, d, labels).join(labels, "doc_id").where("held_out").join(d.select("doc_id", "lang"), "doc_id").toPandas()
+    for lang, recall, precision in [("en", 0.9, 0.9), ("de", 0.85, 0.75), ("fr", 0.85, 0.85), ("es", 0.5, 0.5)]:
+        own = seen[seen.lang == lang]
+        assert own[own.toxic == 1].predicted.mean() > recall and own[own.predicted == 1].toxic.mean() > precision, lang
+
+
 def test_toxicity_of_awkward_rows(spark, odd, none):
     labels = spark.createDataFrame([(k, 1, k % 2) for k in range(40)] + [(None, None, None), (3, 1, None)], "doc_id bigint, quality int, toxic int")
     known = spark.createDataFrame([(k, "fine words here" if k % 2 == 0 else "fine scum here") for k in range(40)], "doc_id bigint, text string")
