@@ -131,20 +131,23 @@ class Grams:
         return np.bincount(self.text, value, minlength=k), np.bincount(self.text, single, minlength=k)
 
 
-def _name(keys: list, texts: list[bytes]) -> int:
-    """A block's name, from its texts."""
-    x = xxhash.xxh64()
+def _name(piece: int, number: int, keys: list, texts: list[bytes]) -> int:
+    """A block's name, from where it stands (equal blocks are blocks each) and from its texts (other pieces have other names)."""
+    x = xxhash.xxh64(f"{piece}:{number}:".encode())
     for k, t in zip(keys, texts):
         x.update(f"{k}:{len(t)}:".encode())
-        x.update(t[:64])
+        x.update(t)
     return int(np.uint64(x.intdigest()).view(np.int64))
 
 
 def _blocks(batches):
+    """(name, ids, texts) of the blocks of a partition, whose number is the rows' third column."""
+    number = 0
     for batch in batches:
         for step in text_steps(batch, "text", BLOCK_CHARS):
-            texts = [(t or "").encode("utf-8", "surrogatepass").lower() for t in step.column(1).to_pylist()]
-            yield step.column(0), texts
+            ids, texts = step.column(0), [(t or "").encode("utf-8", "surrogatepass").lower() for t in step.column(1).to_pylist()]
+            yield _name(step.column(2)[0].as_py(), number, ids.to_pylist(), texts), ids, texts
+            number += 1
 
 
 MESSAGE = pa.schema([("block", pa.int64()), ("part", pa.int32()), ("n", pa.int64()), ("keys", pa.binary()), ("high", pa.binary()), ("counts", pa.binary())])
@@ -159,17 +162,17 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
     spark = docs.sparkSession
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     partitions = min(65_536, max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(chars) // PARTITION_CHARS)))
-    rows = docs.select(F.col("doc_id").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = docs.select(F.col("doc_id").alias("doc_id"), F.col("text").cast("string").alias("text"), F.spark_partition_id().alias("piece"))
     names = "block long, part int, n long, keys binary, high binary, counts binary"
     shift = np.uint64(16 - max(0, partitions - 1).bit_length())  # 48 bits beside the partition's own
     id_kind = dict(docs.dtypes)["doc_id"]
 
     def ask(batches):
-        for ids, texts in _blocks(batches):
+        for block, ids, texts in _blocks(batches):
             g = Grams(texts, order)
             deal, begin = g.dealt(partitions)
             keys = g.hashes[deal] >> shift
-            counts, block, out = g.counts[deal], _name(ids.to_pylist(), texts), []
+            counts, out = g.counts[deal], []
             for p in np.flatnonzero(np.diff(begin)).tolist():
                 a, b = begin[p], begin[p + 1]
                 steps = np.diff(keys[a:b], prepend=np.uint64(0))  # of ascending keys: 32 bits and a little
@@ -195,13 +198,13 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
         return pa.Table.from_batches([_rows([(b, p, int(k), b"", b"", _packed(total[e - k : e])) for b, p, k, e in zip(t["block"].to_pylist(), t["part"].to_pylist(), n.tolist(), ends.tolist())])])
 
     def carry(batches):
-        for ids, texts in _blocks(batches):
+        for block, ids, texts in _blocks(batches):
             lengths = np.array([len(t) for t in texts], np.int64)
             sink = pa.BufferOutputStream()
             with pa.ipc.new_stream(sink, pa.schema([("doc_id", ids.type)])) as w:
                 w.write_batch(pa.RecordBatch.from_arrays([ids], names=["doc_id"]))
             head = len(lengths).to_bytes(8, "little") + lengths.tobytes() + sink.getvalue().to_pybytes()
-            yield _rows([(_name(ids.to_pylist(), texts), -1, len(head), zstandard.ZstdCompressor(level=3).compress(b"".join(texts)), b"", head)])
+            yield _rows([(block, -1, len(head), zstandard.ZstdCompressor(level=3).compress(b"".join(texts)), b"", head)])
 
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType

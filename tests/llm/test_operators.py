@@ -189,6 +189,15 @@ def test_orders_and_copies(spark):
     assert math.isclose(one[3]["score"], -math.log(8), abs_tol=1e-5)
 
 
+def test_equal_rows_in_several_blocks(spark, monkeypatch):
+    same = lambda parts: spark.range(0, 4, 1, parts).select(F.lit(1).alias("doc_id"), F.lit("a b c d").alias("text"))
+    one, four = (lm_score.lm_scores(same(n)).collect() for n in (1, 4))
+    assert len(four) == 4 and sorted(four) == sorted(one)
+    monkeypatch.setattr(lm_score, "BLOCK_CHARS", 4)
+    batch = lm_score.pa.RecordBatch.from_pydict({"doc_id": [1, 1], "text": ["a b c d"] * 2, "piece": [0, 0]})
+    assert len({name for name, _, _ in lm_score._blocks([batch])}) == 2
+
+
 # 5. Personal data
 
 
