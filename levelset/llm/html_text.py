@@ -28,8 +28,12 @@ from pyspark.sql import functions as F
 
 from levelset.llm.common import memo, table, text_steps
 
-#: Elements whose content is never text of the page.
-SILENT = ("script", "style", "noscript", "template", "iframe", "svg", "math", "object", "textarea", "select", "button", "head", "title", "canvas", "video", "audio")
+#: Elements of raw text: never text of the page, up to the closing tag or the end of the page.
+RAW = ("script", "style", "textarea", "title")
+#: Elements whose content is never text of the page either; one that is never closed hides nothing.
+SILENT = frozenset(("noscript", "template", "iframe", "svg", "math", "object", "select", "button", "canvas", "video", "audio"))
+#: Those that a slash before the end of the tag closes.
+FOREIGN = frozenset(("svg", "math"))
 #: Elements that end a block.
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 #: An opened element first closes an open one of these, down to the element named.
@@ -37,7 +41,7 @@ CLOSES = {"p": ("p",), "li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "t
 HEADINGS = ("h1", "h2", "h3", "h4", "h5", "h6")
 #: Blocks under these are never main text.
 NEVER = frozenset(("nav", "footer", "aside", "menu", "dialog"))
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(" + "|".join(SILENT) + r")\b(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+>.*?(?:</\1\s*>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']++|\"[^\"]*\"|'[^']*')*+)>|<[!?/][^>]*>", re.S | re.I)
+TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(" + "|".join(RAW) + r")(?=[\s/>])(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+>.*?(?:</\1\s*>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']++|\"[^\"]*\"|'[^']*')*+)>|<[!?/][^>]*>", re.S | re.I)
 NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 PART = re.compile(r"[A-Za-z]+")
 
@@ -45,6 +49,21 @@ PATHS, WORDS, EMBED, HIDDEN, COUNTS = 512, 512, 12, 12, 10
 EPOCHS, RATE, SEED, PAGES = 8, 0.01, 11, 420
 
 
+def _hidden(tags: list) -> dict[int, int]:
+    """Place of the closing tag of each silent element, by the place of its opening one."""
+    close: dict[int, int] = {}
+    opened: dict[str, list[int]] = {}
+    for k, m in enumerate(tags):
+        tag = m.group(3)
+        if tag and (tag := tag.lower()) in SILENT:
+            if not m.group(2):
+                if not (tag in FOREIGN and m.group(4).endswith("/")):
+                    opened.setdefault(tag, []).append(k)
+            elif opened.get(tag):
+                close[opened[tag].pop()] = k
+    return close
+
+
 def blocks_of(source: str) -> list[tuple[str, tuple, float]]:
     """(text, path, share of linked characters) of each leaf block with text; a path is (tag, words of class and id) pairs."""
     out: list = []
@@ -69,10 +88,16 @@ def blocks_of(source: str) -> list[tuple[str, tuple, float]]:
             total += n
             linked += n if in_link else 0
 
-    at = 0
-    for m in TOKEN.finditer(source):
-        text(source[at : m.start()])
+    at, until = 0, -1
+    tags = list(TOKEN.finditer(source))
+    close = _hidden(tags)
+    for k, m in enumerate(tags):
+        if k > until:
+            text(source[at : m.start()])
         at = m.end()
+        if k <= until:
+            continue
+        until = close.get(k, -1)
         tag = m.group(3)
         if tag is None:
             continue
@@ -85,9 +110,9 @@ def blocks_of(source: str) -> list[tuple[str, tuple, float]]:
             end()
             in_link = 0
             if closing:
-                for k in range(len(stack) - 1, -1, -1):
-                    if stack[k][0] == tag:
-                        del stack[k:]
+                for j in range(len(stack) - 1, -1, -1):
+                    if stack[j][0] == tag:
+                        del stack[j:]
                         break
             else:
                 closed = CLOSES.get(tag) or (("p",) if tag in BLOCK else ())

@@ -102,6 +102,14 @@ def test_main_text_of_awkward_pages(spark):
     assert html_text.main_text(spark.createDataFrame([], "page_id bigint, url string, html string")).count() == 0
 
 
+@pytest.mark.parametrize("before", ["<html><head><meta charset=utf-8><body>", "<head><title>t</title><script>s</script>", "<button>", "<p><select>", "<svg><path d=''>", "<svg class=x />", "<object data=x>", "<noscript><svg></noscript>", "<svg>a<svg>b</svg>c</svg>", "<template><button></template>", "<title-bar>"])
+def test_open_elements_hide_no_text(before):
+    words = "One long sentence of the article stands here, and another one follows it."
+    page = f"{before}<article><p>{words}</p><p>{words}<button>x</button><svg><title>x</title></svg></p></article><svg></svg>"
+    assert [b[0] for b in html_text.blocks_of(page)] == [words, words]
+    assert html_text.blocks_of("<p>a<title>b")[0][0] == html_text.blocks_of("<p>a<!-- b")[0][0] == "a"
+
+
 # 2. Urls
 
 
