@@ -145,12 +145,13 @@ add("win_lag_growth", lambda w: w.tree(OP).groupBy("level").agg(F.count("*").ali
 add("win_running_bytes", lambda w: _running(w), ctes(OP, 4) + wire() + " SELECT level, f::INT AS from_node, t::INT AS to_node, d, s, size::INT AS size, sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS UNBOUNDED PRECEDING)::BIGINT AS upto FROM sized WHERE level <= 3")
 
 
-def _running(w):
+def _running(w, levels: str = "level <= 3"):
     g = w.graph(OP)
-    rows = X.sized(M.forward_messages(w.tree(OP), g, 4), g.local_bits(4)).where("level <= 3")
+    rows = X.sized(M.forward_messages(w.tree(OP), g, 4), g.local_bits(4)).where(levels)
     return rows.withColumn("upto", F.sum("size").over(Window.partitionBy(*X.CHANNEL).orderBy("d", "s").rowsBetween(Window.unboundedPreceding, 0)))
 
 
+add("win_running_bytes_all", lambda w: _running(w, "true"), ctes(OP, 4) + wire() + " SELECT level, f::INT AS from_node, t::INT AS to_node, d, s, size::INT AS size, sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS UNBOUNDED PRECEDING)::BIGINT AS upto FROM sized")
 add("topk_degree", lambda w: w.graph("entity").degrees.orderBy(F.col("degree").desc(), "src").limit(20), ctes("entity") + "SELECT src, degree FROM deg ORDER BY degree DESC, src LIMIT 20")
 add("topk_per_kind", lambda w: w.graph("entity").degrees.withColumn("kind", F.col("src") % 8).withColumn("r", F.row_number().over(Window.partitionBy("kind").orderBy(F.col("degree").desc(), "src"))).where("r <= 3"), ctes("entity") + "SELECT src, degree, src % 8 AS kind, (row_number() OVER (PARTITION BY src % 8 ORDER BY degree DESC, src))::INT AS r FROM deg QUALIFY r <= 3")
 
@@ -206,7 +207,7 @@ def _report(w):
 add("sql_tree_report", _report, ctes(OP) + "SELECT p.level, p.direction, p.fv AS frontier_vertices, count(t.parent) AS tree_edges, count(DISTINCT t.parent) AS parents FROM prof p JOIN tree t ON t.level = p.level GROUP BY ALL")
 
 
-def _udtf(w):
+def _udtf(w, levels: str = "level <= 2"):
     """Packets taken apart by a table function, one call per packet."""
 
     @F.udtf(returnType="d bigint, s bigint")
@@ -217,12 +218,13 @@ def _udtf(w):
             yield from decode(payload)
 
     g = w.graph(OP)
-    X.encoded(M.forward_messages(w.tree(OP), g, 4).where("level <= 2"), g.local_bits(4)).createOrReplaceTempView("levelset_packets")
+    X.encoded(M.forward_messages(w.tree(OP), g, 4).where(levels), g.local_bits(4)).createOrReplaceTempView("levelset_packets")
     w.spark.udtf.register("unpack_packet", Unpack)
     return w.spark.sql("SELECT p.level, u.d, u.s FROM levelset_packets p, LATERAL unpack_packet(p.payload) u")
 
 
 add("udtf_unpack_packet", _udtf, ctes(OP, 4) + wire() + " SELECT level, d, s FROM local WHERE level <= 2")
+add("udtf_unpack_packet_all", lambda w: _udtf(w, "true"), ctes(OP, 4) + wire() + " SELECT level, d, s FROM local")
 
 # Streams in batch form.
 _W = "SELECT user_id * 8 + 5 AS vertex, ts FROM events"

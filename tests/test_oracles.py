@@ -32,6 +32,12 @@ def test_query_equals_sql(spark, sf, key):
     assert as_rows(got) == as_rows(want)
 
 
+@pytest.mark.parametrize("key", ["udtf_unpack_packet_all", "win_running_bytes_all"])
+def test_all_levels_are_there(spark, sf, key):
+    test_query_equals_sql(spark, sf, key)
+    assert entry.queries()[key](spark, sf).agg({"level": "max"}).first()[0] > 3
+
+
 def test_the_entry_runs(spark):
     assert entry.entry(spark).count() > 1000
 
