@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from levelset.operators.components import connected_components
-from levelset.llm.common import cut, per_text, table
+from levelset.llm.common import append_text, cut, per_text, table, unused
 
 #: Production parameters: words a shingle, hash seed, linked at so many differing bits.
 SHINGLE, SEED, RADIUS = 4, 42, 4
@@ -132,12 +132,17 @@ def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
     return rows.withColumn("bin", F.pmod(F.xxhash64("cell"), F.lit(bins))).groupBy("bin").applyInArrow(compare, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, k: int = SHINGLE, seed: int = SEED, radius: int = RADIUS) -> DataFrame:
-    """doc_id, fingerprint (16 hexadecimal digits), component_id for every row of ``docs``."""
+def _grouped(docs: DataFrame, k: int = SHINGLE, seed: int = SEED, radius: int = RADIUS) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, fp) of every row, and (fp, first_id, component) of every fingerprint, with the smallest doc_id that has it."""
     rows = cut(fingerprints(docs, k, seed))
     distinct = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id")))
     groups = connected_components(links(distinct, radius)).select(F.col("vertex").alias("fp"), "component")
-    known = distinct.join(groups, "fp", "left").withColumn("component", F.coalesce("component", "fp"))
+    return rows, distinct.join(groups, "fp", "left").withColumn("component", F.coalesce("component", "fp"))
+
+
+def near_duplicates(docs: DataFrame, k: int = SHINGLE, seed: int = SEED, radius: int = RADIUS) -> DataFrame:
+    """doc_id, fingerprint (16 hexadecimal digits), component_id for every row of ``docs``."""
+    rows, known = _grouped(docs, k, seed, radius)
     first = known.groupBy("component").agg(F.min("first_id").alias("component_id"))
     known = known.join(first, "component").select("fp", "component_id")
     return rows.join(known, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -148,11 +153,19 @@ def op10_simhash(spark, sf_dir):
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """``docs`` with one row for each component: the row of its smallest doc_id (of equal ids, any one row).
+    """``docs`` with one row for each component: the row of its smallest doc_id (of equal ids, one with the least fingerprint).
 
     Rows without a doc_id cannot be named and all stay. Only ids travel to find the rows; the texts are dealt once, by doc_id, for the last join.
+    Where texts of different fingerprints share a doc_id, the fingerprints are made again and rows are named by both.
     """
-    groups = near_duplicates(docs)
-    firsts = groups.select(F.col("component_id").alias("doc_id")).distinct()
-    kept = docs.where("doc_id is not null").join(firsts, "doc_id", "left_semi")
-    return kept.dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    rows, known = _grouped(docs)
+    firsts = known.where("first_id is not null").groupBy("component").agg(F.min(F.struct("first_id", "fp")).alias("first"))
+    named = docs.where("doc_id is not null")
+    shared = rows.where("doc_id is not null").groupBy("doc_id").agg(F.min("fp").alias("least"), F.max("fp").alias("most")).where("least <> most")
+    if shared.isEmpty():
+        kept = named.join(firsts.select(F.col("first.first_id").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    else:
+        fp = unused(docs, "_fp")
+        named = append_text(named, lambda texts: _fingerprints([], texts, SHINGLE, SEED)["fp"], fp, "long")
+        kept = named.join(firsts.select(F.col("first.first_id").alias("doc_id"), F.col("first.fp").alias(fp)), ["doc_id", fp], "left_semi").dropDuplicates(["doc_id", fp])
+    return kept.select(*docs.columns).unionByName(docs.where("doc_id is null"))

@@ -439,3 +439,11 @@ def test_simhash_of_awkward_rows(spark, odd, none):
     assert simhash.near_duplicates(none).count() == 0
     kept = simhash.one_of_each(odd)
     assert kept.columns == odd.columns and sorted(r["doc_id"] or -1 for r in kept.collect()) == [-1, 1, 4, 5, 6]
+
+
+def test_one_of_each_where_texts_share_an_id(spark):
+    text = {c: " ".join(f"{c}{k}" for k in range(40)) for c in "abcd"}
+    rows = [(5, text["a"]), (6, text["a"]), (5, text["b"]), (7, text["b"]), (1, text["c"]), (8, text["c"]), (8, text["d"]), (None, text["a"])]
+    kept = simhash.one_of_each(spark.createDataFrame(rows, "doc_id bigint, text string"))
+    assert sorted(tuple(r) for r in kept.where("doc_id is not null").collect()) == [(1, text["c"]), (5, text["a"]), (5, text["b"]), (8, text["d"])]
+    assert kept.where("doc_id is null").count() == 1
