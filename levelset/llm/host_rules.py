@@ -3,8 +3,8 @@
 Every text is checked by rules. Failures are summed per host (here the column
 ``source``), each host's failure rate is shrunk by a beta prior fitted to all
 hosts, and the host's verdict joins back to its documents: a document stays
-unless it fails the base rules, its host is blocked, or it fails a further rule
-that its host's rate does not excuse.
+unless it fails the base rules, its host is blocked, or it fails a further rule.
+A host's rate excuses nothing; it only blocks.
 
 Defined results. Null and empty texts: no words, base_failed. Null source: a
 host of its own. Rows that repeat count each. An empty table gives an empty
