@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 HEAVY_SHIFT = 40
@@ -53,3 +55,28 @@ def word_id(v: Column) -> Column:
 def word_bit(v: Column) -> Column:
     """The vertex's bit in its 64-bit word; bit 63 is the sign bit, made by a shift and never by multiplication."""
     return F.call_function("shiftleft", F.lit(1).cast("long"), v.bitwiseAND(F.lit(63)).cast("int"))
+
+
+def in_words(words: Column, v: Column) -> Column:
+    """Whether vertex ``v`` is in a set given as an array of words; false beyond its end."""
+    word = F.get(words, F.shiftright(v, 6).cast("int"))
+    return F.coalesce(F.call_function("shiftright", word, v.bitwiseAND(F.lit(63)).cast("int")).bitwiseAND(F.lit(1)) == 1, F.lit(False))
+
+
+class WordSet:
+    """A vertex set of the driver, a bit per id up to a bounded ``max_id``; plans take it as one array of words."""
+
+    def __init__(self, max_id: int, ids: np.ndarray | None = None):
+        self.bits = np.zeros((max_id >> 6) + 1, np.uint64)
+        if ids is not None:
+            self.add(ids)
+
+    def add(self, ids: np.ndarray) -> None:
+        np.bitwise_or.at(self.bits, ids >> 6, np.uint64(1) << (ids & 63).astype(np.uint64))
+
+    def holds(self, ids: np.ndarray) -> np.ndarray:
+        return (self.bits[ids >> 6] >> (ids & 63).astype(np.uint64)) & np.uint64(1) == 1
+
+    def column(self, spark: SparkSession) -> Column:
+        """The words as a one-row subquery, which runs once per plan and is no column of any row."""
+        return spark.createDataFrame(pa.table({"words": pa.array([self.bits.view(np.int64)], pa.list_(pa.int64()))})).scalar()

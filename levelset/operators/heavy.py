@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from levelset.checkpoints import cut
-from levelset.functions.ids import owner, word_bit, word_id
+from levelset.checkpoints import cut, stored
+from levelset.config import SearchConfig
+from levelset.functions.ids import in_words, owner, word_bit, word_id
 from levelset.operators.graph import Graph
-from levelset.operators.search import Search, search
+from levelset.operators.search import Search, WordSteps, _claim, as_rows, search, search_by_words, up_by_joins
 from levelset.session import loop_settings
 
 #: The index shares 24 bits with the light mark.
@@ -23,7 +26,7 @@ def heavy_set(graph: Graph, lb: int, method: str = "histogram") -> DataFrame:
     """
     if not 0 <= lb <= MAX_LB:
         raise ValueError(f"lb must lie in 0..{MAX_LB}")
-    degrees = graph.adjacency.select(F.col("src").alias("vertex"), "degree")
+    degrees = graph.degrees.select(F.col("src").alias("vertex"), "degree")
     order = [F.col("degree").desc(), F.col("vertex")]
     if method == "histogram":
         counts = degrees.groupBy("degree").agg(F.count("*").alias("n"))
@@ -53,32 +56,105 @@ def placed_edges(graph: Graph, heavy: DataFrame, m: int, scheme: str = "block")
     return tagged_edges(graph, heavy).withColumn("node", at)
 
 
-def heavy_search(graph: Graph, root: int | None = None, lb: int = 16, direction: str = "auto") -> Search:
-    """The balanced search. Edges with a heavy source are a second table dealt by destination.
+class HeavySteps(WordSteps):
+    """Steps over heavy and light vertices kept apart.
 
-    Down: light-to-any goes through the generic step; heavy sources meet their edges by a broadcast
-    of the heavy frontier (at most lb rows), and what they reach is already where it belongs, so that part
-    has no exchange. Up: unvisited vertices test their heavy neighbours against the same broadcast first.
+    A heavy vertex has no list: each of its edges lies with the other end, as an entry of ``hnbrs`` in that
+    vertex's row. So heavy to light is read inside the light row and light to heavy where the light
+    vertex lies; either way only one candidate per heavy vertex and task leaves the task, at most ``lb``. Heavy to heavy
+    is a table of its own. Heavy sets are words that every task has whole; the candidates
+    of a level are merged on the driver and OR-ed into them. Light to light takes the generic way.
     """
+
+    def __init__(self, graph: Graph, config: SearchConfig, lb: int):
+        super().__init__(graph, config)
+        self.heavy = cut(heavy_set(graph, lb))
+        ids = F.broadcast(self.heavy.select(F.col("vertex").alias("dst"), F.lit(True).alias("h")))  # lb rows
+        of = self.heavy.select(F.col("vertex").alias("src"))
+        each = graph.adjacency.join(F.broadcast(of), "src", "left_anti").select("src", "degree", F.explode("nbrs").alias("dst")).join(ids, "dst", "left")
+        lists = each.groupBy("src").agg(F.first("degree").alias("degree"), F.array_sort(F.collect_list(F.when(F.col("h").isNull(), F.col("dst")))).alias("nbrs"), F.array_sort(F.collect_list(F.when(F.col("h"), F.col("dst")))).alias("hnbrs"))
+        self.light = stored(lists, "light", graph.partitions, "src")
+        both = graph.adjacency.join(F.broadcast(of), "src").select("src", F.explode("nbrs").alias("dst")).join(F.broadcast(self.heavy.select(F.col("vertex").alias("dst"))), "dst", "left_semi")
+        self.among = cut(both.select("src", "dst"))
+        known = self.heavy.orderBy("vertex").toArrow()
+        self.ids, self.degree = known["vertex"].to_numpy(), known["degree"].to_numpy()
+
+    def light_to_light(self) -> DataFrame:
+        """Candidates between light ends: the only ones that an exchange carries one by one."""
+        near = self.light.where(in_words(self.fronts, F.col("src"))).select(F.explode("nbrs").alias("vertex"), F.col("src").alias("parent"))
+        return near.where(~in_words(self.seens, F.col("vertex")))
+
+    def heavy_to_light(self) -> DataFrame:
+        """(src, parent) of unvisited light vertices beside a heavy frontier vertex, found in their own rows."""
+        near = self.light.where(~in_words(self.seens, F.col("src"))).select("src", F.explode("hnbrs").alias("h"))
+        return near.where(in_words(self.fronts, F.col("h"))).groupBy("src").agg(F.min("h").alias("parent"))
+
+    def to_heavy(self) -> DataFrame:
+        """(vertex, parent): one candidate for each unvisited heavy vertex, from light and from heavy ends; at most lb rows."""
+        light = self.light.where(in_words(self.fronts, F.col("src"))).select(F.explode("hnbrs").alias("vertex"), F.col("src").alias("parent"))
+        every = light.unionByName(self.among.where(in_words(self.fronts, F.col("src"))).select(F.col("dst").alias("vertex"), F.col("src").alias("parent")))
+        return every.where(~in_words(self.seens, F.col("vertex"))).groupBy("vertex").agg(F.min("parent").alias("parent"))
+
+    @property
+    def fronts(self):
+        return self.front.column(self.spark)
+
+    @property
+    def seens(self):
+        return self.seen.column(self.spark)
+
+    def down(self) -> DataFrame:
+        claims = _claim(self.light_to_light(), self.config.tie, self.config.combine).select(F.col("vertex").alias("src"), F.col("parent").alias("p"))
+        rest = self.light.where(~in_words(self.seens, F.col("src"))).select("src", "degree")
+        out = rest.join(claims.hint("shuffle_hash"), "src", "left")
+        if self.front.holds(self.ids).any():
+            out = out.join(self.heavy_to_light().hint("shuffle_hash"), "src", "left")
+        else:
+            out = out.withColumn("parent", F.lit(None).cast("long"))
+        return out.select(F.col("src").alias("vertex"), F.least("p", "parent").alias("parent"), "degree").where("parent is not null")
+
+    def up(self, wanted: Column | None = None) -> DataFrame:
+        rest = self.light.where(~in_words(self.seens, F.col("src")))
+        if wanted is not None:
+            rest = rest.where(wanted)
+        each = rest.select("src", "degree", F.posexplode(F.concat("hnbrs", "nbrs")).alias("at", "nbr")).where(in_words(self.fronts, F.col("nbr")))
+        hit = each.groupBy("src").agg(F.min("nbr").alias("parent"), F.first("degree").alias("degree"), F.min(F.col("at") + 1).cast("long").alias("pos"))
+        return hit.select(F.col("src").alias("vertex"), "parent", "degree", "pos")
+
+    def aside(self, level: int) -> pa.Table | None:
+        if self.seen.holds(self.ids).all():
+            return None
+        got = self.take(self.to_heavy())
+        order = np.argsort(got["vertex"].to_numpy())
+        vertex, parent = got["vertex"].to_numpy()[order], got["parent"].to_numpy()[order]
+        return as_rows(vertex, level, parent, self.degree[np.searchsorted(self.ids, vertex)])
+
+
+def heavy_search(graph: Graph, root: int | None = None, lb: int = 16, direction: str = "auto", **options) -> Search:
+    """The balanced search: the ``lb`` heaviest vertices apart from the light ones (see ``HeavySteps``).
+
+    Where ids are too large for words, heavy edges are a second table dealt by destination, which the heavy frontier
+    meets by a broadcast of at most lb rows; light edges go the generic way.
+    """
+    config = SearchConfig(direction=direction, **options)
     with loop_settings(graph.spark):
+        root = graph.default_root() if root is None else root
+        if graph.max_id < config.bitmap_bits:
+            return search_by_words(graph, root, config, HeavySteps(graph, config, lb))
         heavy = cut(heavy_set(graph, lb))
         ids = F.broadcast(heavy.select(F.col("vertex").alias("src")))
-        by_dst = cut(graph.edges.join(ids, "src").select("src", F.col("dst").alias("vertex")).repartition(graph.partitions, "vertex"))
-        light = cut(graph.adjacency.join(ids, "src", "left_anti"))
+        by_dst = stored(graph.edges.join(ids, "src").select("src", F.col("dst").alias("vertex")), "heavy", graph.partitions, "vertex")
+        light = stored(graph.adjacency.join(ids, "src", "left_anti").select("src", "nbrs"), "light", graph.partitions, "src")
 
     def step(frontier, visited, level, direction):
         front_heavy = F.broadcast(frontier.join(F.broadcast(heavy.select("vertex")), "vertex", "left_semi").select(F.col("vertex").alias("src")))
         local = by_dst.join(front_heavy, "src").groupBy("vertex").agg(F.min("src").alias("parent"))
         if direction == "up":
-            rest = graph.adjacency.join(visited.select(F.col("vertex").alias("src")), "src", "left_anti")
-            probes = rest.select("src", F.explode("nbrs").alias("nbr")).join(frontier.select(F.col("vertex").alias("nbr")), "nbr")
-            generic = probes.select(F.col("src").alias("vertex"), F.col("nbr").alias("parent"))
-        else:
-            near = light.join(frontier.select(F.col("vertex").alias("src")), "src")
-            generic = near.select(F.explode("nbrs").alias("vertex"), F.col("src").alias("parent"))
-        return local.unionByName(generic)
+            return local.unionByName(up_by_joins(graph, frontier, visited, config))
+        near = light.join(frontier.select(F.col("vertex").alias("src")), "src")
+        return local.unionByName(near.select(F.explode("nbrs").alias("vertex"), F.col("src").alias("parent")))
 
-    return search(graph, root, step=step, direction=direction)
+    return search(graph, root, config, step=step)
 
 
 def edge_classes(graph: Graph, heavy: DataFrame) -> DataFrame:

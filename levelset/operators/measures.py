@@ -21,7 +21,7 @@ def by_level():
 
 def ordered_edges(graph: Graph) -> DataFrame:
     """src, dst, pos: each list's places, from the stored order."""
-    return graph.adjacency.select("src", F.posexplode("nbrs").alias("pos0", "dst")).select("src", "dst", (F.col("pos0") + 1).cast("long").alias("pos"))
+    return graph.adjacency.select("src", "offset", F.posexplode("nbrs").alias("pos0", "dst")).select("src", "dst", (F.col("offset") + F.col("pos0") + 1).cast("long").alias("pos"))
 
 
 def facts(tree: DataFrame, graph: Graph) -> DataFrame:
@@ -151,7 +151,7 @@ def layout_cost(tree: DataFrame, graph: Graph) -> DataFrame:
 def owner_balance(graph: Graph, m: int = 8, scheme: str = "block") -> DataFrame:
     """node, vertices, edges stored."""
     node = owner(F.col("src"), m, scheme, graph.local_bits(m))
-    return graph.adjacency.groupBy(node.alias("node")).agg(F.count("*").alias("vertices"), F.sum("degree").alias("edges"))
+    return graph.degrees.groupBy(node.alias("node")).agg(F.count("*").alias("vertices"), F.sum("degree").alias("edges"))
 
 
 def heavy_balance(graph: Graph, heavy: DataFrame, m: int = 8) -> DataFrame:

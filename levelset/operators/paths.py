@@ -166,10 +166,10 @@ def two_color(tree: DataFrame, graph: Graph) -> DataFrame:
 
 
 def degree_histogram(graph: Graph) -> DataFrame:
-    return graph.adjacency.groupBy("degree").agg(F.count("*").alias("vertices"))
+    return graph.degrees.groupBy("degree").agg(F.count("*").alias("vertices"))
 
 
 def degree_stats(graph: Graph) -> DataFrame:
     """vertices, edges, mean, exact quantiles and the largest degree."""
     q = lambda p: F.percentile("degree", F.lit(p))
-    return graph.adjacency.agg(F.count("*").alias("vertices"), (F.sum("degree") / 2).cast("long").alias("edges"), F.round(F.avg("degree"), 6).alias("mean_degree"), q(0.5).alias("median_degree"), q(0.99).alias("p99_degree"), F.max("degree").alias("max_degree"))
+    return graph.degrees.agg(F.count("*").alias("vertices"), (F.sum("degree") / 2).cast("long").alias("edges"), F.round(F.avg("degree"), 6).alias("mean_degree"), q(0.5).alias("median_degree"), q(0.99).alias("p99_degree"), F.max("degree").alias("max_degree"))

@@ -8,7 +8,9 @@ from pyspark.sql import SparkSession
 
 #: In the loop every plan has one known exchange: adaptive execution would forget the partitioning of
 #: checkpointed state, and the runtime Bloom filter would scan the whole adjacency for a tiny frontier.
-LOOP = {"spark.sql.adaptive.enabled": "false", "spark.sql.optimizer.runtime.bloomFilter.enabled": "false"}
+#: Literal keys of a look-up reach the row groups up to the third setting's number, and stored tables keep their
+#: dealing in every plan.
+LOOP = {"spark.sql.adaptive.enabled": "false", "spark.sql.optimizer.runtime.bloomFilter.enabled": "false", "spark.sql.parquet.pushdown.inFilterThreshold": "1024", "spark.sql.sources.bucketing.autoBucketedScan.enabled": "false"}
 
 
 def local_session(cpus: str = "*", partitions: int = 8, memory: str = "8g") -> SparkSession:

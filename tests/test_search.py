@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -10,8 +11,8 @@ from levelset.config import SearchConfig
 from levelset.operators import search as S
 from levelset.operators import variants as V
 from levelset.operators.graph import build_graph, isolated, split_lists, both_ways
-from levelset.operators.heavy import heavy_search, heavy_set
-from levelset.operators.measures import level_profile, pruning_summary, validate_tree
+from levelset.operators.heavy import HeavySteps, heavy_search, heavy_set
+from levelset.operators.measures import level_profile, probe_counts, pruning_summary, validate_tree
 from levelset.session import loop_settings
 
 CYCLE5 = [(0, 1), (1, 2), (2, 3), (3, 4), (4, 0)]
@@ -150,3 +151,74 @@ def test_several_roots(spark):
     g = graph_of(spark, CYCLE5)
     both = [sorted(map(tuple, S.search_many(g, [0, 2], mode=m).collect())) for m in ("batched", "sequential")]
     assert both[0] == both[1] and len(both[0]) == 10
+
+
+def random_pairs(n=1200):
+    r = random.Random(3)
+    return [(r.randrange(300), int(300 * r.random() ** 3)) for _ in range(n)]
+
+
+@pytest.mark.parametrize("limit", [1 << 22, 20])
+def test_both_regimes_agree_where_lists_are_whole_or_cut(spark, limit):
+    pairs = random_pairs()
+    root, want = pairs[0][1], S.sequential_tree(pairs, pairs[0][1])
+    g = build_graph(spark.createDataFrame(pairs, "a bigint, b bigint"), list_limit=limit)
+    assert g.cut_lists == (limit == 20) and g.degrees.count() == g.n == len({v for p in pairs for v in p if p[0] != p[1]})
+    joined, written, apart = {"bitmap_bits": 0}, {"driver_rows": 0, "index_literals": 0}, {"combine": False, "index_literals": 0}
+    for options, direction in [(joined, "top_down"), (joined, "bottom_up"), (joined, "mixed"), (written, "auto"), (apart, "top_down"), ({"exchange": "bulk"}, "auto")]:
+        assert rows(S.search(g, root, direction=direction, **options).tree) == want, (options, direction)
+    for bits in (1 << 27, 0):
+        assert rows(heavy_search(g, root, lb=8, bitmap_bits=bits, index_literals=0).tree) == want
+
+
+@pytest.mark.parametrize("policy, counted", [("none", "none"), ("first_hit", "first"), ("staggered", "staggered"), ("round_trip", "inflight")])
+def test_observed_probes_equal_the_counted_ones(spark, policy, counted):
+    pairs = random_pairs()
+    g = graph_of(spark, pairs)
+    found = S.search(g, pairs[0][1], direction="bottom_up", probe_policy=policy)
+    want = {r["level"]: r["probes"] for r in probe_counts(found.tree, g, counted).collect() if r["probes"]}
+    assert {x["level"]: x["probes"] for x in found.levels if x.get("probes")} == want
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_an_up_level_moves_and_writes_no_lists(spark):
+    g = graph_of(spark, random_pairs())
+    with loop_settings(spark):
+        steps = S.WordSteps(g, SearchConfig())
+        steps.seen.add(np.arange(5)), steps.front.add(np.arange(5))
+        up = steps.up()
+        assert "Exchange" not in plan_of(up) and "Join" not in plan_of(up) and "nbrs" not in up.columns
+        assert plan_of(steps.down()).count("Exchange") == 1
+        lookup = plan_of(g.adjacency.where(S.literal_keys("src", np.array([1, 2, 3]))).select("src", "nbrs"))
+    assert "PushedFilters: [In(src, [" in lookup and "ReadSchema: struct<src:bigint,nbrs:array<bigint>>" in lookup
+
+
+def test_edges_with_a_heavy_end_are_not_exchanged(spark):
+    g = graph_of(spark, random_pairs())
+    with loop_settings(spark):
+        steps = HeavySteps(g, SearchConfig(), 8)
+        steps.front.add(steps.ids[:2]), steps.seen.add(steps.ids[:2])
+        assert "Exchange" not in plan_of(steps.heavy_to_light()) and "Exchange" not in plan_of(steps.up())
+        merged = plan_of(steps.to_heavy())  # partial minima only: at most lb rows a task
+        assert merged.count("Exchange") == 1 and merged.index("partial_min") > merged.index("Exchange")
+        assert plan_of(S._claim(steps.light_to_light())).count("Exchange") == 1
+    assert steps.light.where(F.exists("nbrs", lambda x: x.isin(steps.ids.tolist()))).isEmpty()
+
+
+def test_the_centre_of_a_star_has_no_list(spark):
+    g = graph_of(spark, [(0, k) for k in range(1, 2000)] + [(5, 6)])
+    with loop_settings(spark):
+        steps = HeavySteps(g, SearchConfig(), 1)
+        assert steps.light.agg(F.max(F.size("nbrs") + F.size("hnbrs"))).first()[0] == 2
+    assert heavy_search(g, 7, lb=1).tree.groupBy("level").count().orderBy("level").collect() == [(0, 1), (1, 1), (2, 1998)]
+
+
+def test_light_levels_of_the_coarse_index_read_few_rows(spark):
+    chain = spark.range(40_000).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))
+    g = build_graph(chain, row_group=4096)
+    log = {layout: S.search(g, 0, direction="top_down", layout=layout, max_level=3, measure=True).levels for layout in ("edge_list", "skip_list", "coarse_index")}
+    read = {layout: log[layout][1]["rows_read"] for layout in log}
+    assert read["edge_list"] >= 2 * 40_000 and read["skip_list"] >= 40_001 and read["coarse_index"] < 20_000
