@@ -3,14 +3,20 @@
 Base spans follow their patterns exactly and always stay. Beside them, wider
 patterns propose candidates (written-out addresses, local telephone numbers,
 card-like numbers that fail the check digit, colon-separated addresses), which
-may overlap; boosted trees score them from format and context features, each
-kind has a threshold calibrated for precision, and of overlapping candidates
-the best stays. The trees are fitted once on the driver to generated examples
+may overlap; boosted trees score them from format and context features, and each
+kind has a threshold calibrated for precision. What passes stays unless it touches a
+base span or lies inside a better candidate; spans that only overlap in part both stay, since
+either may be personal, and redaction takes their union. The trees are fitted once on the driver to generated examples
 and become one SQL expression: texts pass through DataFrame functions only.
 
 The patterns below give the matches of the plain forms in the contract without
 their rescans of long runs: a match can only begin at the start of a run of its
-first class, or where the match before it ended.
+first class, or where the match before it ended. Repeated groups are possessive, which
+Java matches in a loop; otherwise a long chain of labels would overflow its stack.
+
+Places come from running sums in blocks, overlaps from binary searches and short windows of
+sorted spans, and texts are cut from blocks of characters, so a text of many spans costs
+little more than its length.
 
 Defined results. Null and empty texts have no spans. Rows that repeat give rows
 each. An empty table gives an empty result. Further columns are ignored.
@@ -29,7 +35,7 @@ from levelset.llm.common import memo, table
 KINDS = ("email", "ip", "card", "phone")
 #: Base patterns (first class possessive, begun at a run's start).
 BASE = {
-    "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+",
+    "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
     "ip": r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}",
     "card": r"(?<![0-9])(?<![0-9][\x20-])[0-9](?:[\x20-]?[0-9]){12,18}(?![\x20-]?[0-9])",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
@@ -39,12 +45,12 @@ HINT = {"email": "@", "phone": "+"}
 #: Candidate patterns of the method, wider than the base.
 WIDE = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}\x20?(?:\(at\)|\[at\]|\{at\}|\x20at\x20|@)\x20?[A-Za-z0-9-]{1,63}\x20?(?:\(dot\)|\[dot\]|\{dot\}|\x20dot\x20|\.)\x20?[A-Za-z]{2,12}(?![A-Za-z0-9-])",
-    "ip": r"(?<![0-9A-Fa-f:])(?:[0-9A-Fa-f]{1,4}:){3,7}[0-9A-Fa-f]{1,4}(?![0-9A-Fa-f:])",
+    "ip": r"(?<![0-9A-Fa-f:])(?:(?:[0-9A-Fa-f]{1,4}:){3,7}[0-9A-Fa-f]{1,4}|(?:[0-9A-Fa-f]{1,4}:){1,6}(?::[0-9A-Fa-f]{1,4}){1,6})(?![0-9A-Fa-f:])",
     "card": BASE["card"],
     "phone": r"(?<![0-9+.-])\(?[0-9]{2,4}\)?[\x20.-]{1,2}[0-9]{3,4}[\x20.-][0-9]{3,4}(?![0-9])",
 }
 #: A text without these cannot hold a candidate of the kind.
-WIDE_HINT = {"email": r"\((?:at|dot)\)|\[(?:at|dot)\]|\{(?:at|dot)\}|\x20(?:at|dot)\x20|@\x20|\x20@", "ip": r"[0-9A-Fa-f]:[0-9A-Fa-f]{1,4}:", "card": BASE["card"], "phone": r"[0-9]{2}\)?[\x20.-]{1,2}[0-9]{3,4}[\x20.-][0-9]{3}"}
+WIDE_HINT = {"email": r"\((?:at|dot)\)|\[(?:at|dot)\]|\{(?:at|dot)\}|\x20(?:at|dot)\x20|@\x20|\x20@|@[A-Za-z0-9-]{1,63}(?:\x20\.|\.\x20)", "ip": r"[0-9A-Fa-f]:[0-9A-Fa-f]{0,4}:", "card": BASE["card"], "phone": r"[0-9]{2}\)?[\x20.-]{1,2}[0-9]{3,4}[\x20.-][0-9]{3}"}
 #: Words before a candidate that speak for each kind, and against all.
 FOR = {"email": r"(?i)mail|contact|write|reach|send", "ip": r"(?i)\bip\b|addr|host|server|login", "card": r"(?i)card|visa|master|amex|credit|debit|pay", "phone": r"(?i)phone|call|tel\b|tel\.|fax|mobile|cell|whatsapp|contact"}
 AGAINST = r"(?i)order|invoice|isbn|serial|version|build|model|article|page|item|ref|tracking|date"
@@ -54,22 +60,41 @@ FEATURES = ("kind", "length", "digits", "separators", "checked", "hit", "against
 ROUNDS, DEPTH, LEARNING, LEAF, PRECISION = 25, 3, 0.3, 5, 0.98
 
 
-def located(text: str, found: str, pieces: str) -> str:
-    """SQL for (start, value) of matches from the arrays of matches and of the pieces between them."""
-    return (
-        f"CASE WHEN size({found}) > 0 THEN aggregate(sequence(0, size({found}) - 1), "
-        "named_struct('at', 0, 'out', cast(array() AS array<struct<start:int,value:string>>)), "
-        f"(s, i) -> named_struct('at', s.at + length({pieces}[i]) + length({found}[i]), "
-        f"'out', concat(s.out, array(named_struct('start', s.at + length({pieces}[i]), 'value', {found}[i])))), s -> s.out) "
-        "ELSE cast(array() AS array<struct<start:int,value:string>>) END"
-    )
+#: Values that one block of a running sum holds; code points of a block of text.
+RUN, PIECE = 256, 4096
+
+
+def running(df: DataFrame, values: str, name: str, zero: str, step: str) -> DataFrame:
+    """Column ``name``: for each of the array column ``values`` (int) the fold of all before it.
+
+    ``step`` is SQL over {x} and {y}, associative. Folding appends to an array, so it is done in blocks of RUN, whose own folds are
+    folded again: the copies grow with n * RUN + (n / RUN)^2 instead of n^2.
+    """
+    fold = lambda over, of: f"aggregate({over}, named_struct('t', {zero}, 'out', cast(array() AS array<int>)), (s, v) -> named_struct('t', {step.format(x='s.t', y=of)}, 'out', concat(s.out, array(s.t))))"
+    df = df.withColumn("_each", F.expr(f"CASE WHEN size({values}) > 0 THEN transform(sequence(0, (size({values}) - 1) div {RUN}), b -> {fold(f'slice({values}, b * {RUN} + 1, {RUN})', 'v')}) ELSE array() END"))
+    df = df.withColumn("_base", F.expr(fold("_each", "v.t") + ".out"))
+    # Arrays meet by zip_with: a column that only a lambda names would be worked out again for every element.
+    within = f"zip_with(_each, _base, (e, b) -> transform(e.out, o -> {step.format(x='b', y='o')}))"
+    return df.withColumn(name, F.expr(f"CASE WHEN size(_each) = 1 THEN _each[0].out ELSE flatten({within}) END")).drop("_each", "_base")
+
+
+def piece(a: str, b: str) -> str:
+    """SQL for the code points ``a`` to ``b`` (exclusive) of the text, from its blocks."""
+    return f"substring(array_join(slice(_blocks, ({a}) div {PIECE} + 1, greatest(({b}) - 1, 0) div {PIECE} - ({a}) div {PIECE} + 1), ''), ({a}) % {PIECE} + 1, ({b}) - ({a}))"
+
+
+def with_blocks(df: DataFrame) -> DataFrame:
+    """Column ``_blocks``: _text in blocks of PIECE code points (a cut by position walks a string from its start)."""
+    return df.withColumn("_blocks", F.expr(f"transform(sequence(0, greatest(length(_text) - 1, 0) div {PIECE}), b -> substring(_text, b * {PIECE} + 1, {PIECE}))"))
 
 
 def _matches(df: DataFrame, name: str, pattern: str, guard: Column) -> DataFrame:
     """Column ``name``: (start, value) of all matches of ``pattern`` in _text, where ``guard`` holds."""
     none = F.array().cast("array<string>")
     df = df.withColumns({"_f": F.when(guard, F.regexp_extract_all("_text", F.lit(pattern), F.lit(0))).otherwise(none), "_p": F.when(guard, F.split("_text", pattern, -1)).otherwise(none)})
-    return df.withColumn(name, F.expr(located("_text", "_f", "_p"))).drop("_f", "_p")
+    df = df.withColumn("_m", F.expr("zip_with(_f, slice(_p, 1, size(_f)), (f, p) -> struct(f AS value, length(p) AS gap))")).drop("_f", "_p")
+    df = running(df.withColumn("_n", F.expr("transform(_m, m -> m.gap + length(m.value))")), "_n", "_at", "0", "{x} + {y}")
+    return df.withColumn(name, F.expr("zip_with(_at, _m, (a, m) -> struct(a + m.gap AS start, m.value AS value))")).drop("_m", "_n", "_at")
 
 
 def _digits(v: Column) -> Column:
@@ -137,6 +162,9 @@ def _examples(seed: int = 5, n: int = 60) -> list[tuple[str, int, str, str, str]
         out.append(("card", 0, card, pick(["order ", "isbn ", "serial ", neutral(), neutral()]), pick([" ", ".", "_"])))
         v6 = ":".join("%x" % r.randrange(65536) for _ in range(8))
         out.append(("ip", 1, v6, pick(["ip ", "host ", "server at ", neutral()]), pick([" ", ".", ", "])))
+        short = ":".join("%x" % r.randrange(65536) for _ in range(r.randint(1, 3))) + "::" + ":".join("%x" % r.randrange(65536) for _ in range(r.randint(1, 3)))
+        out.append(("ip", 1, short, pick(["ip ", "host ", "server at ", "address "]), pick([" ", ".", ", "])))
+        out.append(("ip", 0, f"{word()[:1]}{pick(['ad', 'be', 'de', 'ace'])}::{pick(['ad', 'be', 'add', 'dead'])}"[-9:], neutral(), pick([" ", "(", "<"])))
         out.append(("ip", 0, ":".join(digits(2) for _ in range(pick([4, 4, 5]))), pick(["build ", "version ", "date ", neutral()]), pick([" ", "."])))
     return out
 
@@ -149,16 +177,17 @@ def boosted(x: np.ndarray, y: np.ndarray) -> tuple[float, list]:
     def grow(rows: np.ndarray, g: np.ndarray, h: np.ndarray, depth: int):
         total = g[rows].sum(), h[rows].sum()
         best = (1e-9, None)
-        if depth:
+        if depth and len(rows) >= 2 * LEAF:
             for f in range(x.shape[1]):
-                values = np.unique(x[rows, f])
-                for cut in (values[1:] + values[:-1]) / 2:
-                    low = rows[x[rows, f] <= cut]
-                    if LEAF <= len(low) <= len(rows) - LEAF:
-                        a, b = g[low].sum(), h[low].sum()
-                        gain = a * a / (b + 1) + (total[0] - a) ** 2 / (total[1] - b + 1) - total[0] ** 2 / (total[1] + 1)
-                        if gain > best[0]:
-                            best = (gain, (f, float(cut)))
+                order = rows[np.argsort(x[rows, f], kind="stable")]
+                v, a, b = x[order, f], np.cumsum(g[order]), np.cumsum(h[order])
+                at = np.arange(LEAF - 1, len(order) - LEAF)  # the last of the low side
+                at = at[v[at] < v[at + 1]]
+                if len(at):
+                    gain = a[at] ** 2 / (b[at] + 1) + (total[0] - a[at]) ** 2 / (total[1] - b[at] + 1) - total[0] ** 2 / (total[1] + 1)
+                    k = int(gain.argmax())
+                    if gain[k] > best[0]:
+                        best = (float(gain[k]), (f, float((v[at[k]] + v[at[k] + 1]) / 2)))
         if best[1] is None:
             return round(float(total[0] / (total[1] + 1) * LEARNING), 6)
         f, cut = best[1]
@@ -194,13 +223,10 @@ def _score_of(tree, v) -> float:
 def _fitted(spark: SparkSession) -> tuple[str, dict[str, float]]:
     """The ensemble as SQL over a candidate ``c``, and each kind's threshold. Features come from the same expressions as in use."""
     rows = _examples()
-    train = spark.range(1)
     parts = []
     for kind in KINDS:
-        some = [(lab, v, b, a) for k, lab, v, b, a in rows if k == kind]
-        listed = F.array(*[F.struct(F.lit(lab).alias("y"), F.lit(v).alias("v"), F.lit(b).alias("b"), F.lit(a).alias("a")) for lab, v, b, a in some])
-        each = train.select(F.explode(listed).alias("e"))
-        parts.append(each.select(F.col("e.y").alias("y"), *[c.alias(n) for n, c in features(kind, F.col("e.v"), F.col("e.b"), F.col("e.a")).items()]))
+        each = spark.createDataFrame([(lab, v, b, a) for k, lab, v, b, a in rows if k == kind], "y int, v string, b string, a string")
+        parts.append(each.select("y", *[c.alias(n) for n, c in features(kind, F.col("v"), F.col("b"), F.col("a")).items()]))
     table_ = [r for p in parts for r in p.collect()]
     x = np.array([[r[f] for f in FEATURES] for r in table_])
     y = np.array([r["y"] for r in table_], float)
@@ -221,8 +247,7 @@ def _described(kind: str):
 
     def one(m):
         at, v = m["start"], m["value"]
-        before = F.substring(F.col("_text"), F.greatest(at - CONTEXT + 1, F.lit(1)), F.least(at, F.lit(CONTEXT)))
-        after = F.substring(F.col("_text"), at + F.length(v) + 1, F.lit(8))
+        before, after = m["before"], m["after"]
         named = [c.alias(n) for n, c in features(kind, v, before, after).items()]
         return F.struct(F.lit(KINDS.index(kind)).alias("k"), at.alias("start"), (at + F.length(v)).alias("end"), *named)
 
@@ -239,16 +264,36 @@ def with_added_spans(docs: DataFrame) -> DataFrame:
     kept = []
     for kind in KINDS:
         docs = _matches(docs, f"wide_{kind}", WIDE[kind], F.col("_text").rlike(WIDE_HINT[kind]))
-        k = KINDS.index(kind)
+        k, end = KINDS.index(kind), "m.start + length(m.value)"
+        context = f"{piece(f'greatest(m.start - {CONTEXT}, 0)', 'm.start')} AS before, {piece(end, f'{end} + 8')} AS after"
+        docs = docs.withColumn(f"wide_{kind}", F.expr(f"transform(wide_{kind}, m -> struct(m.start AS start, m.value AS value, {context}))"))
         docs = docs.withColumn(f"_w{k}", F.transform(f"wide_{kind}", _described(kind))).drop(f"wide_{kind}")
         docs = docs.withColumn(f"_w{k}", F.expr(f"transform(_w{k}, c -> struct(c.k AS k, c.start AS start, c.end AS end, 1D / (1D + exp(-({logit}))) AS score))"))
         kept.append(F.filter(f"_w{k}", _above(thresholds[kind])))
-    docs = docs.withColumn("_all", F.concat(*kept)).drop(*[f"_w{k}" for k in range(len(KINDS))])
-    over = lambda a, b: (a["start"] < b["end"]) & (b["start"] < a["end"])
-    better = lambda a, b: (a["score"] > b["score"]) | ((a["score"] == b["score"]) & ((a["k"] < b["k"]) | ((a["k"] == b["k"]) & (a["start"] < b["start"]))))
-    free = F.filter("_all", lambda c: ~F.exists("base", lambda b: over(b, c)))
-    docs = docs.withColumn("_free", free).drop("_all")
-    return docs.withColumn("added", F.filter("_free", lambda c: ~F.exists("_free", lambda d: over(c, d) & better(d, c)))).drop("_free")
+    docs = docs.withColumn("_all", F.array_sort(F.transform(F.concat(*kept), lambda c: F.struct(c["start"].alias("start"), c["end"].alias("end"), c["k"].alias("k"), c["score"].alias("score"))))).drop(*[f"_w{k}" for k in range(len(KINDS))])
+    docs = docs.withColumn("_free", F.expr(f"filter(_all, c -> NOT ({_touches_base()}))")).drop("_all")
+    # Candidates of a kind do not overlap and are short, so what holds a candidate stands a few places before it, or begins with it.
+    inside = "d.start <= c.start AND d.end >= c.end AND d.k <> c.k AND (d.score > c.score OR (d.score = c.score AND d.k < c.k))"
+    return docs.withColumn("added", F.expr(f"filter(_free, (c, i) -> NOT exists(slice(_free, greatest(i - {NEAR}, 0) + 1, {NEAR} + {len(KINDS)}), d -> {inside}))")).drop("_free")
+
+
+#: Candidates that can begin within the length of the longest one (160 characters, four kinds, 7 characters at least each).
+NEAR = 96
+
+
+def _touches_base() -> str:
+    """SQL: whether a candidate ``c`` overlaps a base span. Base spans of a kind are in order and apart, so only the last that begins before the candidate's end can."""
+    out = []
+    for kind in KINDS:
+        spans, middle = f"base_{kind}", "((s.low + s.high) div 2)"
+        search = (  # how many begin before the end, by halving
+            f"aggregate(sequence(0, 30), named_struct('low', 0, 'high', size({spans})), (s, j) -> CASE WHEN s.low >= s.high THEN s "
+            f"WHEN get({spans}, cast({middle} AS int)).start < c.end THEN named_struct('low', cast({middle} + 1 AS int), 'high', s.high) "
+            f"ELSE named_struct('low', s.low, 'high', cast({middle} AS int)) END, s -> s.low)"
+        )
+        last = f"get({spans}, {search} - 1)"
+        out.append(f"(size({spans}) > 0 AND coalesce({last}.start + length({last}.value) > c.start, false))")
+    return " OR ".join(out)
 
 
 def _span_of(k: int):
@@ -257,7 +302,7 @@ def _span_of(k: int):
 
 def with_spans(docs: DataFrame) -> DataFrame:
     """``docs`` with base (arrays of k, start, end by kind then start), added, and spans (both, ordered likewise)."""
-    docs = with_base_spans(docs.withColumn("_text", F.coalesce(F.col("text"), F.lit(""))))
+    docs = with_base_spans(with_blocks(docs.withColumn("_text", F.coalesce(F.col("text"), F.lit("")))))
     base = F.concat(*[F.transform(f"base_{kind}", _span_of(k)) for k, kind in enumerate(KINDS)])
     docs = with_added_spans(docs.withColumn("base", base))
     plain = F.transform("added", lambda c: F.struct(c["k"].alias("k"), c["start"].alias("start"), c["end"].alias("end")))
@@ -288,18 +333,12 @@ def redacted(docs: DataFrame) -> DataFrame:
     """
     columns = docs.columns
     found = with_spans(docs.select(F.struct(*columns).alias("_row"), "text"))
-    merged = F.expr(
-        "aggregate(array_sort(transform(spans, s -> struct(s.start AS start, s.end AS end, s.k AS k))), cast(array() AS array<struct<start:int,end:int,k:int>>), "
-        "(out, s) -> CASE WHEN size(out) > 0 AND element_at(out, -1).end > s.start "
-        "THEN concat(slice(out, 1, size(out) - 1), array(struct(element_at(out, -1).start AS start, greatest(element_at(out, -1).end, s.end) AS end, element_at(out, -1).k AS k))) "
-        "ELSE concat(out, array(s)) END)"
-    )
     names = ", ".join(f"'[{k.upper()}]'" for k in KINDS)
-    text = F.expr(
-        "aggregate(_cuts, struct(0 AS at, cast(array() AS array<string>) AS out), "
-        f"(a, s) -> struct(s.end AS at, concat(a.out, array(substring(_text, a.at + 1, s.start - a.at), element_at(array({names}), s.k + 1))) AS out), "
-        "a -> concat(array_join(a.out, ''), substring(_text, a.at + 1)))"
-    )
-    out = found.withColumn("_cuts", merged).withColumn("text", F.when(F.size("_cuts") > 0, text).otherwise(F.col("_row.text")))
+    found = found.withColumn("_s", F.expr("array_sort(transform(spans, s -> struct(s.start AS start, s.end AS end, s.k AS k)))"))
+    found = running(found.withColumn("_ends", F.expr("transform(_s, s -> s.end)")), "_ends", "_upto", "0", "greatest({x}, {y})")
+    # A span that begins at or after all ends so far opens a gap of plain text and takes its kind's name.
+    opens = f"CASE WHEN s.start >= u THEN concat({piece('u', 's.start')}, element_at(array({names}), s.k + 1)) ELSE '' END"
+    text = F.concat(F.array_join(F.expr(f"zip_with(_s, _upto, (s, u) -> {opens})"), ""), F.expr(piece("array_max(_ends)", "length(_text)")))
+    out = found.withColumn("_cuts", F.col("_s")).withColumn("text", F.when(F.size("_cuts") > 0, text).otherwise(F.col("_row.text")))
     made = {"text": F.col("text"), "n_chars": F.when(F.size("_cuts") > 0, F.length("text").cast("long")).otherwise(F.col("_row.n_chars") if "n_chars" in columns else None)}
     return out.select(*[made[c].alias(c) if c in made else F.col(f"_row.`{c}`").alias(c) for c in columns])

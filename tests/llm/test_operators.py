@@ -244,6 +244,37 @@ def test_added_spans(spark):
     assert got[1].startswith("phone:12:") and got[2].startswith("email:9:") and got[4] == ""
 
 
+def test_long_chains_and_many_spans(spark):
+    """A chain of labels as long as the text, and spans beyond the blocks that places are summed in."""
+    n = 3 * pii.RUN * 40
+    rows = [(1, "a@b" + ".c" * 100_000), (2, "é joe@b.co " * n), (3, "call 555 123 4567 or +49 30 1234567; " * n)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r for r in pii.personal_data(d).collect()}
+    assert got[1]["spans"] == "email:0:200003" and got[2]["n_email"] == n and got[2]["spans"].endswith(f"email:{11 * n - 9}:{11 * n - 1}")
+    for k, t in rows:
+        assert got[k]["base_sha256"] == hashlib.sha256(",".join(spans_by_rule(t)).encode()).hexdigest()
+    made = got[3]["spans"].split(",")
+    assert sum(x.startswith("phone") for x in made) == 2 * n == len(made)
+    text = {r["doc_id"]: r["text"] for r in pii.redacted(d).collect()}
+    assert text == {1: "[EMAIL]", 2: "é [EMAIL] " * n, 3: "call [PHONE] or [PHONE]; " * n}
+
+
+def test_redaction_cuts_what_the_spans_say(spark, texts):
+    r = random.Random(9)
+    bits = ["a@b.c", "1.2.3.4", "+1 (555) 123-4567", "4111 1111 1111 1111", "call 555 123 4567", "é", "\U0001f600 ", " word ", "555", "."]
+    rows = [(k, "".join(r.choice(bits) for _ in range(r.randrange(1, 900)))) for k in range(40)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    spans, text = ({x["doc_id"]: x[c] for x in f(d).collect()} for f, c in ((pii.personal_data, "spans"), (pii.redacted, "text")))
+    for k, t in rows:
+        found = sorted((int(a), int(b), pii.KINDS.index(kind)) for kind, a, b in (x.split(":") for x in filter(None, spans[k].split(","))))
+        out, at = "", 0
+        for a, b, kind in found:
+            if a >= at:
+                out += t[at:a] + f"[{pii.KINDS[kind].upper()}]"
+            at = max(at, b)
+        assert text[k] == out + t[at:]
+
+
 def test_redaction(spark, odd):
     rows = spark.createDataFrame([(1, "a@b.co and a@b.co", "en", "s", 17), (2, None, "en", "s", 0)], DOCS)
     got = {r["doc_id"]: r for r in pii.redacted(rows).collect()}
