@@ -2,9 +2,11 @@
 
 Every text is checked by rules. Failures are summed per host (here the column
 ``source``), each host's failure rate is shrunk by a beta prior fitted to all
-hosts, and the host's verdict joins back to its documents: a document stays
-unless it fails the base rules, its host is blocked, or it fails a further rule.
-A host's rate excuses nothing; it only blocks.
+hosts, and the host's verdict joins back to its documents. A document that fails the base
+rules goes. Of the others, all go where the host is blocked: the lower bound of its rate is above
+``BLOCK_RATE``. One that fails a further rule goes too, unless its host is trusted: the upper bound of
+the host's rate is at most ``TRUST_RATE`` and at most the mean of all hosts, so that one odd document of a host that is better
+than most is not held against it.
 
 Defined results. Null and empty texts: no words, base_failed. Null source: a
 host of its own. Rows that repeat count each. An empty table gives an empty
@@ -17,13 +19,14 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import SPACES, per_text, table
+from levelset.llm.common import SPACES, cut, per_text, table
 
 SYMBOLS = "#*$%&|<>"
 #: Further rules: symbols per word, share of repeated lines' words, mean word length.
 MAX_SYMBOLS_PER_WORD, MAX_DUP_LINES, WORD_LENGTH = 0.1, 0.3, (2.0, 12.0)
-#: A host is blocked when its shrunk failure rate less Z deviations is above this.
-BLOCK_RATE, Z = 0.8, 2.0
+#: A host is blocked when its shrunk failure rate less Z deviations is above the first, trusted when the rate and Z
+#: deviations are at most the second and at most the mean rate.
+BLOCK_RATE, TRUST_RATE, Z = 0.5, 0.25, 2.0
 
 
 def _covered_by_repeats(words: list[bytes]) -> int:
@@ -88,8 +91,8 @@ def judged(rows: DataFrame) -> DataFrame:
     return rows.withColumn("base_failed", base).withColumn("failed", further & (F.col("n_words") > 0))
 
 
-def host_verdicts(rows: DataFrame, z: float = Z, block_rate: float = BLOCK_RATE) -> DataFrame:
-    """source, n, fails, rate (posterior mean), blocked. The prior is the moment fit over all hosts."""
+def host_verdicts(rows: DataFrame, z: float = Z, block_rate: float = BLOCK_RATE, trust_rate: float = TRUST_RATE) -> DataFrame:
+    """source, n, fails, rate (posterior mean), blocked, trusted. The prior is the moment fit over all hosts."""
     hosts = rows.groupBy("source").agg(F.count("*").alias("n"), F.sum((F.col("failed") | F.col("base_failed")).cast("long")).alias("fails"))
     p = (F.sum("fails") + 1) / (F.sum("n") + 2)
     root = hosts.agg(p.alias("p"))
@@ -103,19 +106,22 @@ def host_verdicts(rows: DataFrame, z: float = Z, block_rate: float = BLOCK_RATE)
     rate = (F.col("fails") + F.col("w") * F.col("p")) / (F.col("n") + F.col("w"))
     deviation = F.sqrt(F.col("rate") * (1 - F.col("rate")) / (F.col("n") + F.col("w") + 1))
     out = hosts.crossJoin(F.broadcast(prior)).withColumn("rate", rate)
-    return out.select("source", "n", "fails", F.round("rate", 6).alias("rate"), (F.round(F.col("rate") - z * deviation, 6) > block_rate).alias("blocked"))
+    low, high = F.round(F.col("rate") - z * deviation, 6), F.round(F.col("rate") + z * deviation, 6)
+    trusted = (high <= trust_rate) & (high <= F.round("p", 6))
+    return out.select("source", "n", "fails", F.round("rate", 6).alias("rate"), (low > block_rate).alias("blocked"), trusted.alias("trusted"))
 
 
 def host_rules(docs: DataFrame) -> DataFrame:
     """The rule counts of every row with base_failed, kept and the host's shrunk rate.
 
-    Hosts are pre-aggregated before the shuffle; the verdict joins on the host, which adaptive
-    execution splits where one host holds many rows.
+    Texts are measured once; hosts are pre-aggregated before the shuffle, and the verdict joins on the
+    host, which adaptive execution splits where one host holds many rows.
     """
-    rows = judged(measures(docs))
-    verdicts = host_verdicts(rows).select(F.col("source").alias("_s"), "rate", "blocked")
+    rows = cut(judged(measures(docs)))
+    verdicts = host_verdicts(rows).select(F.col("source").alias("_s"), "rate", "blocked", "trusted")
     out = rows.join(verdicts, rows["source"].eqNullSafe(F.col("_s")), "left").drop("_s")
-    kept = ~F.col("base_failed") & ~F.coalesce(F.col("blocked"), F.lit(False)) & ~F.col("failed")
+    is_ = lambda c: F.coalesce(F.col(c), F.lit(False))
+    kept = ~F.col("base_failed") & ~is_("blocked") & (~F.col("failed") | is_("trusted"))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), F.col("rate").alias("host_rate"))
 
 

@@ -85,8 +85,9 @@ h AS (SELECT source, count(*) AS n, sum((failed OR base_failed)::BIGINT) AS f FR
 g AS (SELECT (sum(f) + 1) / (sum(n) + 2) AS p FROM h),
 e AS (SELECT p, sum(p * (1 - p)) AS a, sum((f - n * p) * (f - n * p) / n) AS b, sum((n - 1) * p * (1 - p)) AS c FROM h, g GROUP BY p),
 w AS (SELECT p, round(greatest(2.0, least(500.0, coalesce(CASE WHEN (b - a) / nullif(c, 0) > 0 THEN c / (b - a) - 1 END, 500.0))), 6) AS w FROM e),
-v AS (SELECT source, round(q - 2.0 * sqrt(q * (1 - q) / (n + w + 1)), 6) > 0.8 AS blocked FROM (SELECT *, (f + w * p) / (n + w) AS q FROM h, w))
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT coalesce(blocked, false) AND NOT failed AS kept
+q AS (SELECT *, (f + w * p) / (n + w) AS q FROM h, w),
+v AS (SELECT source, round(q - d, 6) > 0.5 AS blocked, round(q + d, 6) <= least(0.25, round(p, 6)) AS trusted FROM (SELECT *, 2.0 * sqrt(q * (1 - q) / (n + w + 1)) AS d FROM q))
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT coalesce(blocked, false) AND (NOT failed OR coalesce(trusted, false)) AS kept
 FROM j LEFT JOIN v ON j.source IS NOT DISTINCT FROM v.source
 """
 

@@ -384,6 +384,23 @@ def test_host_verdicts(spark, odd, none):
     assert host_rules.host_rules(odd).count() == odd.count() and host_rules.host_rules(none).count() == 0
 
 
+def test_a_host_decides_its_documents(spark):
+    """The same text, which fails a further rule only, and a clean one: each goes or stays by its host alone."""
+    good, odd_one = " ".join(f"w{k}" for k in range(60)), " ".join(f"w{k}|" for k in range(60))
+    counts = {"fine.host": (398, 1), "plain.host": (60, 20), "spam.host": (1, 120)}
+    rows, k = [], 0
+    for host, (fine, failing) in counts.items():
+        for text, n in ((good, fine), (odd_one, failing)):
+            for _ in range(n):
+                rows.append((k, text, "en", host, 1))
+                k += 1
+    d = spark.createDataFrame(rows, DOCS)
+    got = host_rules.host_rules(d).join(d.select("doc_id", "source", "text"), "doc_id")
+    kept = {(r["source"], r["text"] == good): r["kept"] for r in got.collect()}
+    assert not any(r["base_failed"] for r in got.collect())
+    assert kept == {("fine.host", True): True, ("fine.host", False): True, ("plain.host", True): True, ("plain.host", False): False, ("spam.host", True): False, ("spam.host", False): False}
+
+
 # 9. Mixing
 
 
