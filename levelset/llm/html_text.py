@@ -30,10 +30,11 @@ from levelset.llm.common import memo, table, text_steps
 
 #: Elements of raw text: never text of the page, up to the closing tag or the end of the page.
 RAW = ("script", "style", "textarea", "title")
-#: Elements whose content is never text of the page either; one that is never closed hides nothing.
-SILENT = frozenset(("noscript", "template", "iframe", "svg", "math", "object", "select", "button", "canvas", "video", "audio"))
-#: Those that a slash before the end of the tag closes.
-FOREIGN = frozenset(("svg", "math"))
+#: Elements whose content is never text of the page either (form controls, replaced and inactive content); one that is
+#: never closed hides nothing. Formulas are text.
+SILENT = frozenset(("noscript", "template", "iframe", "svg", "object", "select", "button", "canvas", "video", "audio"))
+#: Those of them that a slash before the end of the tag closes.
+FOREIGN = frozenset(("svg",))
 #: Elements that end a block.
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 #: An opened element first closes an open one of these, down to the element named.
@@ -46,6 +47,10 @@ NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]
 PART = re.compile(r"[A-Za-z]+")
 
 PATHS, WORDS, EMBED, HIDDEN, COUNTS = 512, 512, 12, 12, 10
+#: Innermost elements that a path names (and the outermost of NEVER); deeper nesting only loses names in between.
+DEPTH = 32
+#: Blocks that are embedded at once, and places of the padded sequences that run at once (a longer page runs alone).
+ROWS, CELLS = 20_000, 100_000
 EPOCHS, RATE, SEED, PAGES = 8, 0.01, 11, 420
 
 
@@ -68,18 +73,29 @@ def blocks_of(source: str) -> list[tuple[str, tuple, float]]:
     """(text, path, share of linked characters) of each leaf block with text; a path is (tag, words of class and id) pairs."""
     out: list = []
     stack: list[tuple[str, tuple]] = []
+    never: list[tuple[str, tuple]] = []  # those of the stack that hide their text
+    opened: dict[str, int] = {}
+    path: tuple | None = None
     parts: list[str] = []
     linked = total = 0
     in_link = 0
 
     def end():
-        nonlocal parts, linked, total
+        nonlocal parts, linked, total, path
         if parts:
             text = " ".join(_html.unescape("".join(parts)).split())
             if text:
-                out.append((text, tuple(stack), linked / max(1, total)))
+                if path is None:
+                    path = tuple(stack) if len(stack) <= DEPTH else (*never[:1], *stack[-DEPTH:])
+                out.append((text, path, linked / max(1, total)))
         parts, linked, total = [], 0, 0
 
+    def pop():
+        tag = stack.pop()[0]
+        opened[tag] -= 1
+        if tag in NEVER:
+            never.pop()
+
     def text(piece: str):
         nonlocal linked, total
         if piece:
@@ -109,18 +125,22 @@ def blocks_of(source: str) -> list[tuple[str, tuple, float]]:
         elif tag in BLOCK:
             end()
             in_link = 0
+            path = None
             if closing:
-                for j in range(len(stack) - 1, -1, -1):
-                    if stack[j][0] == tag:
-                        del stack[j:]
-                        break
+                if opened.get(tag):
+                    while stack[-1][0] != tag:
+                        pop()
+                    pop()
             else:
-                closed = CLOSES.get(tag) or (("p",) if tag in BLOCK else ())
+                closed = CLOSES.get(tag) or ("p",)
                 if stack and (stack[-1][0] in closed or stack[-1][0] in HEADINGS and tag in HEADINGS):
-                    stack.pop()
+                    pop()
                 if tag != "hr":
                     words = tuple(w.lower() for x in NAMES.findall(m.group(4)) for w in PART.findall(" ".join(x))) if m.group(4) else ()
                     stack.append((tag, words))
+                    opened[tag] = opened.get(tag, 0) + 1
+                    if tag in NEVER:
+                        never.append(stack[-1])
     text(source[at:])
     end()
     return out
@@ -131,38 +151,64 @@ def _hash(word: str, n: int) -> int:
     return zlib.crc32(word.encode("utf-8", "surrogatepass")) % n
 
 
-def described(pages: list[list]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Path, word and count features of the blocks of all pages, one row per block."""
-    counts: list = []
-    word_at: list[int] = []
-    word_rows: list[int] = []
-    path_at, path_rows, known = [], [], {}
-    seen: dict[str, int] = {}
-    row = 0
-    for blocks in pages:
-        n = len(blocks)
-        for k, (text, path, linked) in enumerate(blocks):
-            if path not in known:
-                names = [f"{t}" for t, _ in path] + [f".{w}" for _, ws in path for w in ws] + [f"last:{path[-1][0]}" if path else "last:"] + [f"last.{w}" for w in (path[-1][1] if path else ())]
-                known[path] = sorted({_hash(x, PATHS) for x in names})
-            path_at += known[path]
-            path_rows += [row] * len(known[path])
-            words = text.split()
-            for w in words:
-                b = seen.get(w)
-                if b is None:
-                    b = seen[w] = _hash(w.strip(".,:;!?()").lower(), WORDS)
-                word_at.append(b)
-            word_rows.append(len(words))
-            tags = [t for t, _ in path]
-            counts.append((np.log1p(len(words)), linked, text.count(".") / max(1, len(words)), len(text) / max(1, len(words)) / 10, k / max(1, n), min(n, 100) / 100, 1.0 if tags[-1:] == ["p"] else 0.0, 1.0 if "article" in tags or "main" in tags else 0.0, 1.0 if tags and tags[-1] in HEADINGS else 0.0, 1.0 if text[-1:] in ".!?\"'" else 0.0))
-            row += 1
-    p = np.zeros((row, PATHS), np.float32)
-    p[path_rows, path_at] = 1
-    flat = np.repeat(np.arange(row), word_rows) * WORDS + np.asarray(word_at, np.int64)
-    w = np.log1p(np.bincount(flat, minlength=row * WORDS).reshape(row, WORDS)).astype(np.float32)
-    w /= np.maximum(1, np.sqrt((w * w).sum(axis=1, keepdims=True)))
-    return p, w, np.asarray(counts, np.float32).reshape(row, COUNTS)
+class Features:
+    """Path, word and count features of blocks, one row per block; paths and words as the places that are not zero."""
+
+    def __init__(self, pages: list[list]):
+        counts: list = []
+        word_at: list[int] = []
+        n_words: list[int] = []
+        path_at: list[int] = []
+        n_paths: list[int] = []
+        known: dict = {}
+        seen: dict[str, int] = {}
+        for blocks in pages:
+            n = len(blocks)
+            for k, (text, path, linked) in enumerate(blocks):
+                if path not in known:
+                    names = [f"{t}" for t, _ in path] + [f".{w}" for _, ws in path for w in ws] + [f"last:{path[-1][0]}" if path else "last:"] + [f"last.{w}" for w in (path[-1][1] if path else ())]
+                    tags = [t for t, _ in path]
+                    known[path] = sorted({_hash(x, PATHS) for x in names}), (1.0 if tags[-1:] == ["p"] else 0.0, 1.0 if "article" in tags or "main" in tags else 0.0, 1.0 if tags and tags[-1] in HEADINGS else 0.0)
+                at, flags = known[path]
+                path_at += at
+                n_paths.append(len(at))
+                words = text.split()
+                for w in words:
+                    b = seen.get(w)
+                    if b is None:
+                        b = seen[w] = _hash(w.strip(".,:;!?()").lower(), WORDS)
+                    word_at.append(b)
+                n_words.append(len(words))
+                counts += (np.log1p(len(words)), linked, text.count(".") / max(1, len(words)), len(text) / max(1, len(words)) / 10, k / max(1, n), min(n, 100) / 100, *flags, 1.0 if text[-1:] in ".!?\"'" else 0.0)
+        rows = len(n_words)
+        self.counts = np.asarray(counts, np.float32).reshape(rows, COUNTS)
+        self.path_at, self.path_end = np.asarray(path_at, np.int64), np.cumsum(n_paths, dtype=np.int64)
+        flat, times = np.unique(np.repeat(np.arange(rows), n_words) * WORDS + np.asarray(word_at, np.int64), return_counts=True)
+        of, self.word_at = np.divmod(flat, WORDS)
+        value = np.log1p(times).astype(np.float32)
+        norm = np.sqrt(np.bincount(of, value * value, minlength=rows)).astype(np.float32)
+        self.value = value / np.maximum(1, norm)[of]
+        self.word_end = np.searchsorted(of, np.arange(rows), side="right")
+
+    def __len__(self) -> int:
+        return len(self.counts)
+
+    def sums(self, first: int, last: int, paths: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Sums of the rows ``paths`` and weighted ``words`` that each block of a range has; every block has a path name and a word."""
+        a, b = (int(e[first - 1]) if first else 0 for e in (self.path_end, self.word_end))
+        to_p, to_w = int(self.path_end[last - 1]), int(self.word_end[last - 1])
+        starts = lambda end, at: np.concatenate(([0], end[first : last - 1] - at))
+        p = np.add.reduceat(paths[self.path_at[a:to_p]], starts(self.path_end, a), axis=0)
+        w = np.add.reduceat(words[self.word_at[b:to_w]] * self.value[b:to_w, None], starts(self.word_end, b), axis=0)
+        return p, w
+
+    def dense(self) -> tuple[np.ndarray, np.ndarray]:
+        """The path and word rows in full, for training."""
+        p, w = np.zeros((len(self), PATHS), np.float32), np.zeros((len(self), WORDS), np.float32)
+        row = lambda end: np.repeat(np.arange(len(self)), np.diff(end, prepend=0))
+        p[row(self.path_end), self.path_at] = 1
+        w[row(self.word_end), self.word_at] = self.value
+        return p, w
 
 
 def _sigmoid(x):
@@ -180,9 +226,13 @@ class Labeller:
         for d in "fb":
             self.p |= {f"X{d}": f(dim, 4 * HIDDEN), f"H{d}": f(HIDDEN, 4 * HIDDEN), f"B{d}": np.zeros(4 * HIDDEN, np.float32)}
 
-    def inputs(self, features) -> np.ndarray:
-        p, w, c = features
-        return np.concatenate([np.tanh(p @ self.p["P"]), np.tanh(w @ self.p["W"]), c], axis=1)
+    def inputs(self, features: Features) -> np.ndarray:
+        out = np.empty((len(features), 2 * EMBED + COUNTS), np.float32)
+        for first in range(0, len(features), ROWS):
+            last = min(first + ROWS, len(features))
+            p, w = features.sums(first, last, self.p["P"], self.p["W"])
+            out[first:last] = np.concatenate([np.tanh(p), np.tanh(w), features.counts[first:last]], axis=1)
+        return out
 
     def run(self, x: np.ndarray, mask: np.ndarray, keep: bool = False):
         """Logits of (pages, blocks) sequences ``x``; with ``keep`` also the tape for ``back``."""
@@ -232,13 +282,18 @@ class Labeller:
 
     def logits(self, pages: list[list]) -> list[np.ndarray]:
         """Logits of the blocks of each page; pages of like length run together."""
-        x = self.inputs(described(pages))
+        x = self.inputs(Features(pages))
         n = np.array([len(b) for b in pages])
         first = np.cumsum(n) - n
         out: list = [None] * len(pages)
         order = np.argsort(n, kind="stable")
-        for i in range(0, len(order), 64):
-            some = order[i : i + 64]
+        i = 0
+        while i < len(order):
+            many = 1
+            while many < 64 and i + many < len(order) and (many + 1) * n[order[i + many]] <= CELLS:
+                many += 1
+            some = order[i : i + many]
+            i += many
             length = int(n[some].max())
             if not length:
                 for k in some:
@@ -413,7 +468,7 @@ def trained(pages: int = PAGES, epochs: int = EPOCHS, seed: int = SEED) -> Label
     for epoch in range(epochs):
         for k in order.permutation(len(batches)):
             some = batches[k]
-            features = described([b for b, _ in some])
+            features = Features([b for b, _ in some])
             n = np.array([len(b) for b, _ in some])
             first, length = np.cumsum(n) - n, int(n.max())
             mask = (np.arange(length) < n[:, None]).astype(np.float32)
@@ -429,8 +484,9 @@ def trained(pages: int = PAGES, epochs: int = EPOCHS, seed: int = SEED) -> Label
             d_rows = np.zeros_like(rows)
             np.add.at(d_rows, at.ravel(), (dx * mask[:, :, None]).reshape(-1, rows.shape[1]))
             inner = 1 - rows[:, : 2 * EMBED] ** 2
-            g["P"] = features[0].T @ (d_rows[:, :EMBED] * inner[:, :EMBED])
-            g["W"] = features[1].T @ (d_rows[:, EMBED : 2 * EMBED] * inner[:, EMBED:])
+            paths, words = features.dense()
+            g["P"] = paths.T @ (d_rows[:, :EMBED] * inner[:, :EMBED])
+            g["W"] = words.T @ (d_rows[:, EMBED : 2 * EMBED] * inner[:, EMBED:])
             step += 1
             pace = RATE * (1 - 0.7 * epoch / epochs) * np.sqrt(1 - 0.999**step) / (1 - 0.9**step)
             for name, v in net.p.items():

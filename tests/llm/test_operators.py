@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import tracemalloc
 import zlib
 
 import duckdb
@@ -110,6 +111,32 @@ def test_open_elements_hide_no_text(before):
     assert html_text.blocks_of("<p>a<title>b")[0][0] == html_text.blocks_of("<p>a<!-- b")[0][0] == "a"
 
 
+def test_formulas_are_text():
+    assert [b[0] for b in html_text.blocks_of("<p>so <math><mi>x</mi><mo>=</mo><mn>2</mn></math> holds</p>")] == ["so x=2 holds"]
+
+
+def test_sums_of_features_equal_dense_products():
+    r, net = random.Random(3), html_text.Labeller()
+    pages = [html_text.blocks_of(html_text.generated_page(r)[0]) for _ in range(20)]
+    f = html_text.Features(pages)
+    p, w = f.dense()
+    want = np.concatenate([np.tanh(p @ net.p["P"]), np.tanh(w @ net.p["W"]), f.counts], axis=1)
+    assert np.allclose(net.inputs(f), want, atol=1e-5) and len(f) == sum(map(len, pages))
+
+
+def test_long_and_deep_pages_stay_small():
+    net = html_text.trained()
+    page = "<article>" + "".join(f"<p>word {k % 97}." for k in range(20_000))
+    assert len(page) > 200_000
+    tracemalloc.start()
+    text = html_text.main_texts(net, [page])[0]
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 150_000_000 and isinstance(text, str)
+    deep = html_text.blocks_of("<nav>" + "<div>a" * 50_000 + "</span>" * 50_000)
+    assert len(deep) == 50_000 and all(path[0][0] == "nav" and len(path) <= html_text.DEPTH + 1 for _, path, _ in deep)
+
+
 # 2. Urls
 
 
