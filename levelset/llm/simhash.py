@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.operators.components import connected_components
+from levelset.operators.components import connected_components, heavy_keys, looked_up
 from levelset.llm.common import append_text, cut, per_text, table, unused
 
 #: Production parameters: words a shingle, hash seed, linked at so many differing bits.
@@ -141,11 +141,18 @@ def _grouped(docs: DataFrame, k: int = SHINGLE, seed: int = SEED, radius: int =
 
 
 def near_duplicates(docs: DataFrame, k: int = SHINGLE, seed: int = SEED, radius: int = RADIUS) -> DataFrame:
-    """doc_id, fingerprint (16 hexadecimal digits), component_id for every row of ``docs``."""
+    """doc_id, fingerprint (16 hexadecimal digits), component_id for every row of ``docs``.
+
+    A component of many fingerprints, or a fingerprint of many rows, is one key of a join: such keys are
+    few (``heavy_keys``), so their values are broadcast and their rows stay where they are.
+    """
     rows, known = _grouped(docs, k, seed, radius)
+    known = cut(known)
     first = known.groupBy("component").agg(F.min("first_id").alias("component_id"))
-    known = known.join(first, "component").select("fp", "component_id")
-    return rows.join(known, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    hot = heavy_keys(known, "component", known.count())
+    known = cut(looked_up(known.select("fp", "component"), "component", first, hot).select("fp", "component_id"))
+    found = looked_up(rows, "fp", known, heavy_keys(rows, "fp", rows.count()))
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def op10_simhash(spark, sf_dir):
