@@ -104,7 +104,7 @@ class Grams:
     def dealt(self, partitions: int) -> tuple[np.ndarray, np.ndarray]:
         """The n-grams in order of hash, and where each partition begins among them."""
         order = np.argsort(self.hashes).astype(np.int32)
-        part = ((self.hashes[order] >> np.uint64(48)) * np.uint64(partitions) >> np.uint64(16)).astype(np.int32)  # ascends with the hash
+        part = ((self.hashes[order] >> np.uint64(32)) * np.uint64(partitions) >> np.uint64(32)).astype(np.int32)  # ascends with the hash
         return order, np.searchsorted(part, np.arange(partitions + 1))
 
     def sums(self, totals: np.ndarray, order: int, backoff: float) -> tuple[np.ndarray, np.ndarray]:
@@ -161,10 +161,10 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
     """doc_id, n_words, n_backoff (words that fell back to their own frequency), score for every row of ``docs``."""
     spark = docs.sparkSession
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
-    partitions = min(65_536, max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(chars) // PARTITION_CHARS)))
+    partitions = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(chars) // PARTITION_CHARS))
     rows = docs.select(F.col("doc_id").alias("doc_id"), F.col("text").cast("string").alias("text"), F.spark_partition_id().alias("piece"))
     names = "block long, part int, n long, keys binary, high binary, counts binary"
-    shift = np.uint64(16 - max(0, partitions - 1).bit_length())  # 48 bits beside the partition's own
+    shift = np.uint64(max(0, 16 - (partitions - 1).bit_length()))  # 48 bits beside the partition's own
     id_kind = dict(docs.dtypes)["doc_id"]
 
     def ask(batches):
@@ -175,7 +175,7 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
             counts, out = g.counts[deal], []
             for p in np.flatnonzero(np.diff(begin)).tolist():
                 a, b = begin[p], begin[p + 1]
-                steps = np.diff(keys[a:b], prepend=np.uint64(0))  # of ascending keys: 32 bits and a little
+                steps = np.diff(keys[a:b], prepend=np.uint64(0))  # of ascending keys: 32 bits and a little, but for the first
                 out.append((block, p, int(b - a), steps.astype("<u4").tobytes(), _packed(steps >> np.uint64(32)), _packed(counts[a:b])))
                 if len(out) == 16:
                     yield _rows(out)
