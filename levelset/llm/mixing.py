@@ -37,11 +37,16 @@ def n_words(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def quality_weight(text: Column) -> Column:
-    """A document's sampling weight, 0.05 to 1: the share of its characters that are no markup-like symbols."""
+#: Words from which length no longer lowers a document's weight.
+FULL_WORDS = 100
+
+
+def quality_weight(text: Column, size: Column) -> Column:
+    """A document's sampling weight, 0.05 to 1: the fourth power of the share of its characters that are no
+    markup-like symbols, less in proportion where it has under FULL_WORDS words."""
     n = F.length(text)
-    clean = F.length(F.translate(text, SYMBOLS, ""))
-    return F.greatest(F.lit(0.05), F.coalesce(F.when(n > 0, clean / n), F.lit(1.0)))
+    clean = F.coalesce(F.when(n > 0, F.length(F.translate(text, SYMBOLS, "")) / n), F.lit(1.0))
+    return F.greatest(F.lit(0.05), clean * clean * clean * clean * F.least(F.lit(1.0), size / F.lit(float(FULL_WORDS))))
 
 
 def sampling_key(doc_id: Column, weight: Column, seed: int = SEED) -> Column:
@@ -74,8 +79,9 @@ def source_targets(sizes: DataFrame, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_E
 
 
 def _base(docs: DataFrame, weight: Column | None, seed: int) -> list[Column]:
-    weight = quality_weight(F.col("text")) if weight is None else weight
-    return [n_words(F.col("text")).alias("_size"), sampling_key(F.col("doc_id"), weight, seed).alias("_key")]
+    size = n_words(F.col("text"))
+    weight = quality_weight(F.col("text"), size) if weight is None else weight
+    return [size.alias("_size"), sampling_key(F.col("doc_id"), weight, seed).alias("_key")]
 
 
 def _placed(docs: DataFrame, weight: Column | None, seed: int, cycle, max_epochs: int) -> DataFrame:

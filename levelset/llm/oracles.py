@@ -5,11 +5,13 @@ from __future__ import annotations
 W = r"[^\x20\x09-\x0D]+"
 
 OP9 = r"""
-WITH base AS (
-  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
-         greatest(0.05, coalesce(CASE WHEN length(text) > 0 THEN length(translate(text, '#*$%&|<>', '')) / length(text) END, 1.0)) AS w,
+WITH plain AS (
+  SELECT *, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+         coalesce(CASE WHEN length(text) > 0 THEN length(translate(text, '#*$%&|<>', '')) / length(text) END, 1.0)::DOUBLE AS c FROM documents),
+base AS (
+  SELECT doc_id, source, size, greatest(0.05::DOUBLE, c * c * c * c * least(1.0::DOUBLE, size / 100.0::DOUBLE)) AS w,
          (('0x' || substr(md5('42:' || coalesce(doc_id::VARCHAR, '')), 1, 12))::BIGINT::DOUBLE + 0.5) / 281474976710656.0 AS u
-  FROM documents),
+  FROM plain),
 keyed AS (SELECT doc_id, source, size, -ln(u) / w AS key FROM base),
 per AS (SELECT source, sum(size)::BIGINT AS source_size FROM keyed GROUP BY source),
 named AS (SELECT *, 1 + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 AS weight, 3 * source_size AS cap FROM per),
@@ -54,7 +56,7 @@ md AS (SELECT domain, (k + w * q) / (n + w) AS q FROM doms JOIN ms USING (suffix
 fh AS (SELECT sum(q * (1 - q)) AS a, sum((k - n * q) * (k - n * q) / n) AS b, sum((n - 1) * q * (1 - q)) AS c FROM hosts JOIN md USING (domain)),
 wh AS (SELECT coalesce(least(greatest(round(CASE WHEN (b - a) / nullif(c, 0) > 0 THEN c / (b - a) - 1 ELSE 200.0 END, 6), 2.0), 200.0), 200.0) AS w FROM fh),
 mh AS (SELECT host, (k + w * q) / (n + w) AS m, n + w AS t FROM hosts JOIN md USING (domain), wh),
-rep AS (SELECT host, round(m - 1.64 * sqrt(m * (1 - m) / (t + 1)), 6) > 0.6 AS blocked FROM mh),
+rep AS (SELECT host, round(m - 1.64 * sqrt(m * (1 - m) / (t + 1)), 6) > 0.5 AS blocked FROM mh),
 rules(rule, says) AS (VALUES ('com/en/', 'block'), ('example.com/en/7', 'allow'), ('net/de/', 'allow'), ('example.net/de/8', 'block'), ('org/es/', 'block')),
 fit AS (
   SELECT p.page_id, arg_max(rule, length(rule)) AS rule, arg_max(says, length(rule)) AS says
@@ -95,10 +97,10 @@ SQL = {"op2_url_filter": OP2, "op8_host_rules": OP8, "op9_mixing": OP9}
 
 
 def _op6() -> str:
-    """Phrases by consecutive words, and the share of each template's words in each block of 48 words stepping 24."""
+    """Phrases by consecutive words, and the share of each template's words in every block of its length and a quarter."""
     from levelset.llm.licenses import TEMPLATES
 
-    rows = ", ".join(f"({k}, '{label}', '{text.lower()}')" for k, (label, text) in enumerate(TEMPLATES))
+    rows = ", ".join(f"({k}, '{label}', '{text.lower().replace(chr(39), chr(39) * 2)}')" for k, (label, text) in enumerate(TEMPLATES))
     return rf"""
 WITH base AS (
   SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS ws FROM documents),
@@ -112,8 +114,14 @@ h AS (SELECT r, count(*) AS n_base, min(i) AS first_word, max(i) AS last_word, s
 t(k, label, txt) AS (VALUES {rows}),
 tw AS (SELECT DISTINCT k, label, unnest(regexp_extract_all(txt, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')) AS w FROM t),
 tn AS (SELECT k, label, count(*) AS n FROM tw GROUP BY ALL),
-bw AS (SELECT DISTINCT r, b, k, w FROM (SELECT p.r, unnest([p.i // 24, p.i // 24 - 1]) AS b, tw.k, p.w FROM pos p JOIN tw USING (w)) WHERE b >= 0),
-met AS (SELECT r, tn.label, c / tn.n AS share FROM (SELECT r, b, k, count(*) AS c FROM bw GROUP BY ALL) JOIN tn USING (k) WHERE c >= ceil(0.9 * tn.n - 1e-9)),
+tl AS (SELECT k, len(regexp_extract_all(txt, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')) AS m FROM t),
+len_ AS (SELECT k, m + greatest(m // 4, 8) AS reach FROM tl),
+occ AS (SELECT r, k, w, i FROM pos JOIN tw USING (w)),
+enough AS (SELECT r, k FROM occ JOIN tn USING (k) GROUP BY r, k, n HAVING count(DISTINCT w) >= ceil(0.9 * n - 1e-9)),
+met AS (
+  SELECT x.r, tn.label, count(DISTINCT y.w) / any_value(tn.n) AS share
+  FROM occ x JOIN enough ON enough.r = x.r AND enough.k = x.k JOIN len_ ON len_.k = x.k JOIN occ y ON y.r = x.r AND y.k = x.k AND y.i >= x.i AND y.i < x.i + len_.reach JOIN tn ON tn.k = x.k
+  GROUP BY x.r, x.k, x.i, tn.label HAVING count(DISTINCT y.w) >= ceil(0.9 * any_value(tn.n) - 1e-9)),
 m AS (SELECT r, max(share) AS best FROM met GROUP BY r),
 l AS (SELECT r, string_agg(DISTINCT label, ',' ORDER BY label) AS labels FROM (SELECT r, label FROM met UNION SELECT r, label FROM hit) GROUP BY r)
 SELECT doc_id, len(ws)::BIGINT AS n_words, coalesce(n_base, 0)::BIGINT AS n_base, first_word::BIGINT AS first_word, last_word::BIGINT AS last_word,

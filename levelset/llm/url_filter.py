@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import ascii_lower, table
+from levelset.llm.common import ascii_lower, cut, table
 
 #: Fixed values: (verdict, rule).
 RULES = (
@@ -33,7 +33,8 @@ SPAM_PARTS = ("cheap-", "free-bets", "spam", "ads-", "casino", "pills", "porn",
 #: Weak labels: a page is bad below this number of visible words, or above this share of symbols.
 MIN_WORDS, MAX_SYMBOL_SHARE = 20, 0.1
 #: Posterior bound: mean - Z standard deviations must stay at or below BLOCK_RATE.
-Z, BLOCK_RATE = 1.64, 0.6
+#: Six bad pages of six condemn a host whose domain has none else; three of three do not.
+Z, BLOCK_RATE = 1.64, 0.5
 #: Limits of the fitted prior weights (pseudo-pages).
 MIN_WEIGHT, MAX_WEIGHT = 2.0, 200.0
 
@@ -100,13 +101,14 @@ def host_reputation(outcomes: DataFrame, z: float = Z, block_rate: float = BLOCK
     """One row per host: n, k, posterior mean, lower bound, verdict. ``outcomes`` needs host and bad (null: unlabelled)."""
     counts = outcomes.where("bad is not null").groupBy("host").agg(F.count("*").alias("n"), F.sum("bad").alias("k"))
     domain, suffix = domain_and_suffix(F.col("host"))
-    counts = counts.select("host", domain.alias("domain"), suffix.alias("suffix"), "n", "k")
+    # Counts per host are the last thing that depends on pages: written once, every level of the chain starts from them.
+    counts = cut(counts.select("host", domain.alias("domain"), suffix.alias("suffix"), "n", "k"))
     per_domain = counts.groupBy("domain", "suffix").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
     per_suffix = per_domain.groupBy("suffix").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
     # One row: the rate over all pages, with one page of each kind added so that it is never 0 or 1.
     root = per_suffix.agg(((F.sum("k") + 1) / (F.sum("n") + 2)).alias("prior"))
     suffixes = _shrunk(per_suffix, F.broadcast(root), "suffix", None, "mean").select("suffix", F.col("mean").alias("prior"))
-    domains = _shrunk(per_domain, suffixes, "domain", "suffix", "mean").select("domain", F.col("mean").alias("prior"))
+    domains = cut(_shrunk(per_domain, suffixes, "domain", "suffix", "mean").select("domain", F.col("mean").alias("prior")))
     hosts = _shrunk(counts, domains, "host", "domain", "mean")
     total = F.col("n") + F.col("w")
     bound = F.col("mean") - z * F.sqrt(F.col("mean") * (1 - F.col("mean")) / (total + 1))

@@ -157,6 +157,13 @@ def test_few_pages_do_not_condemn_a_host(spark):
     assert url_filter.host_reputation(outcomes).where("reputation = 'block'").isEmpty()
 
 
+def test_reputation_blocks_hosts_of_the_given_pages(spark, sf):
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    got = url_filter.url_filter(pages)
+    assert not got.where("rule is null and verdict = 'block'").isEmpty()
+    assert not got.where("rule is null and verdict = 'allow'").isEmpty()
+
+
 # 3. Decontamination
 
 
@@ -328,15 +335,25 @@ def test_license_join_equals_all_pairs(spark, texts):
         ws = licenses.words_of(t)
         got = join.best(table_[[words.get(w, -1) for w in ws]] if ws else np.zeros(0, np.int64))
         want = {}
-        for b in range(0, max(1, len(ws)), licenses.STEP):
-            inside = set(ws[b : b + licenses.BLOCK])
-            for k, (_, template) in enumerate(licenses.TEMPLATES):
-                s = set(licenses.words_of(template))
-                if len(s & inside) >= math.ceil(0.9 * len(s) - 1e-9):
-                    want[k] = max(want.get(k, 0), len(s & inside) / len(s))
+        for k, (_, template) in enumerate(licenses.TEMPLATES):
+            s, span = set(licenses.words_of(template)), licenses.reach(len(licenses.words_of(template)))
+            for b in range(len(ws)):
+                shared = len(s & set(ws[b : b + span]))
+                if shared >= math.ceil(0.9 * len(s) - 1e-9):
+                    want[k] = max(want.get(k, 0), shared / len(s))
         assert got == want
 
 
+@pytest.mark.parametrize("label", ["mit", "bsd", "isc"])
+def test_full_licenses_are_found_at_any_offset(spark, label):
+    """The longest template of each label, other words put in, after any number of words."""
+    whole = max((t for name, t in licenses.TEMPLATES if name == label), key=len).split()
+    spread = [w for k, x in enumerate(whole) for w in ([x, "other"] if k % 6 == 5 else [x])]
+    rows = [(n, "filler " * n + " ".join(spread) + " filler" * 50) for n in range(60)]
+    got = licenses.license_scan(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert len(got) == 60 and all(label in r["labels"].split(",") and r["score"] == 1 for r in got)
+
+
 def test_license_scan_of_awkward_rows(spark, odd, none):
     got = licenses.license_scan(odd).collect()
     assert len(got) == odd.count() and all(r["labels"] == "" and r["score"] == 0 for r in got)
@@ -460,6 +477,15 @@ def test_mixing_of_awkward_rows(spark, odd, none):
     assert whole.agg(F.sum("taken")).first()[0] == got.taken.sum()
 
 
+def test_quality_weights_the_sample(spark):
+    """Of equal sources, clean and whole documents are taken sooner than short or symbol-laden ones."""
+    clean, odd_one = "word " * 200, "wo#d ##|| " * 100
+    rows = [(k, clean if k % 2 else odd_one, "en", f"s{k % 3}", 1) for k in range(3000)]
+    got = mixing.mix(spark.createDataFrame(rows, DOCS)).where("target < source_size").toPandas()
+    share = got[got.taken > 0].groupby(got.doc_id % 2).size() / got.groupby(got.doc_id % 2).size()
+    assert share[1] > 1.5 * share[0]
+
+
 # 10. SimHash
 
 
