@@ -5,9 +5,9 @@ nothing changes: take the smallest grandparent among the neighbours, hang the
 own parent below it, and point at the grandparent. Rounds grow with the
 logarithm of the longest path, not with the path. ``label_min`` spreads the
 smallest label along edges, one hop per round. ``star`` alternates the two
-star contractions on the edge set itself.
+star contractions on the edge set itself. ``bfs_peel`` takes the heaviest vertex's component by a search first.
 
-All three give (vertex, component) with the smallest vertex as the component.
+All four give (vertex, component) with the smallest vertex as the component.
 Each round ends in a reliable checkpoint; nothing but counts and flags reach the driver.
 
 A hub of many links, or a root that many vertices point at, is one key of a join.
@@ -100,7 +100,26 @@ def _star(edges: DataFrame, max_rounds: int) -> DataFrame:
     raise RuntimeError(f"no fixpoint in {max_rounds} rounds")
 
 
+def _bfs_peel(edges: DataFrame, max_rounds: int) -> DataFrame:
+    """The component of the heaviest vertex by one direction-optimized search, which pays where one component holds most; the rest by ``hook``."""
+    from levelset.operators.graph import build_graph
+    from levelset.operators.search import search
+
+    a, b = edges.columns[:2]
+    loops = edges.where(F.col(a) == F.col(b)).select(F.col(a).alias("vertex")).distinct()
+    graph = build_graph(edges.where(F.col(a) != F.col(b)))
+    if not graph.n:
+        return loops.select("vertex", F.col("vertex").alias("component"))
+    top = graph.degrees.orderBy(F.col("degree").desc(), "src").first()["src"]
+    giant = cut(search(graph, top).tree.select("vertex"))
+    low = giant.agg(F.min("vertex").alias("component"))
+    rest = graph.edges.join(giant.select(F.col("vertex").alias("src")), "src", "left_anti").where("src < dst")
+    found = giant.crossJoin(F.broadcast(low)).unionByName(_hook(rest, max_rounds))
+    alone = loops.join(found.select("vertex"), "vertex", "left_anti")
+    return found.unionByName(alone.select("vertex", F.col("vertex").alias("component")))
+
+
 def connected_components(edges: DataFrame, method: str = "hook", max_rounds: int = 200) -> DataFrame:
     """(vertex, component) for the ends of ``edges`` (its first two columns; either orientation, repeats and loops allowed)."""
-    rounds = {"hook": _hook, "label_min": _label_min, "star": _star}[method]
+    rounds = {"hook": _hook, "label_min": _label_min, "star": _star, "bfs_peel": _bfs_peel}[method]
     return rounds(edges, max_rounds)

@@ -268,3 +268,90 @@ def ablation_counts(tree: DataFrame, graph: Graph, heavy: DataFrame, m: int = 4)
     one = lambda name, v: F.struct(F.lit(name).alias("configuration"), v.cast("long").alias("cost"))
     kinds = F.array(one("baseline_checks", F.col("plain")), one("direction_checks", F.col("pruned")), one("direction_messages", F.col("dir_messages")), one("combined_messages", F.col("combined")), one("raw_bytes", F.col("plain") * 14), one("compressed_bytes", F.col("delta_bytes")), one("heavy_messages", F.col("light")))
     return row.select(F.explode(kinds).alias("x")).select("x.*")
+
+
+def receive_forward(messages: DataFrame, tree: DataFrame) -> DataFrame:
+    """level, vertex, parent: forward messages (level, src, dst) that find their destination unvisited, one kept per vertex."""
+    known = tree.select(F.col("vertex").alias("dst"), F.col("level").alias("at"))
+    late = messages.groupBy("level", "dst").agg(F.min("src").alias("src")).join(known, "dst", "left")
+    return late.where(F.col("at").isNull() | (F.col("at") > F.col("level"))).select((F.col("level") + 1).alias("level"), F.col("dst").alias("vertex"), F.col("src").alias("parent"))
+
+
+def receive_probe(probes: DataFrame, tree: DataFrame) -> DataFrame:
+    """level, vertex, parent: probes (level, src asks dst) whose asked vertex is in the frontier, as the forward messages they are answered with."""
+    front = tree.select(F.col("vertex").alias("dst"), "level")
+    return probes.join(front, ["dst", "level"], "left_semi").select("level", F.col("src").alias("vertex"), F.col("dst").alias("parent"))
+
+
+def _channels(tree: DataFrame, graph: Graph, m: int) -> dict[str, tuple[DataFrame, bool]]:
+    """Messages of a search by the vertex rule, each kind apart, and whether its ends are exchanged."""
+    downs = level_profile(tree, graph).where("direction = 'down'").select("level")  # a row per level
+    probes = probe_messages(tree, graph, m)
+    return {"forward": (forward_messages(tree, graph, m).join(F.broadcast(downs), "level"), False), "probe": (probes, True), "response": (probes.where("answered"), False)}
+
+
+def channel_bytes(tree: DataFrame, graph: Graph, m: int = 4) -> DataFrame:
+    """level, kind, entries, packets, bytes when every kind has channels of its own."""
+    from levelset.operators.wire import packets
+
+    out = None
+    for kind, (messages, swap) in _channels(tree, graph, m).items():
+        per = packets(messages, graph.local_bits(m), swap=swap).groupBy("level").agg(F.sum("entries").alias("entries"), F.sum("packets").alias("packets"), F.sum("bytes").cast("long").alias("bytes"))
+        rows = per.select("level", F.lit(kind).alias("kind"), "entries", "packets", "bytes")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def ablation_in_turn(tree: DataFrame, graph: Graph, heavy: DataFrame, m: int = 4) -> DataFrame:
+    """step, technique, bytes between nodes as each technique is added to those before."""
+    from levelset.operators.wire import HEADER, RAW, packets
+
+    bits, kinds = graph.local_bits(m), _channels(tree, graph, m)
+    forward = forward_messages(tree, graph, m)
+    total = lambda messages, codec="delta", swap=False: packets(messages, bits, codec=codec, swap=swap).agg(F.coalesce(F.sum("bytes"), F.lit(0)).cast("long").alias("bytes"))
+    marks = F.broadcast(heavy.select(F.col("vertex").alias("h")))
+    light = lambda df: df.join(marks, F.col("src") == F.col("h"), "left_anti").join(marks, F.col("dst") == F.col("h"), "left_anti")
+    folded = kinds["forward"][0].groupBy("level", "from_node", "to_node", "dst").agg(F.min("src").alias("src"))
+    probe, answer = kinds["probe"][0], kinds["response"][0]
+    steps = [
+        ("plain", [forward.where("from_node <> to_node").agg((F.count("*") * (HEADER + RAW)).alias("bytes"))]),
+        ("coalescing", [total(forward, "raw")]),
+        ("compression", [total(forward)]),
+        ("direction", [total(kinds["forward"][0]), total(probe, swap=True), total(answer)]),
+        ("combining", [total(folded), total(probe, swap=True), total(answer)]),
+        ("heavy set", [total(light(folded)), total(light(probe), swap=True), total(light(answer))]),
+    ]
+    out = None
+    for k, (name, parts) in enumerate(steps):
+        for p in parts:
+            row = p.select(F.lit(k).alias("step"), F.lit(name).alias("technique"), "bytes")
+            out = row if out is None else out.unionByName(row)
+    return out.groupBy("step", "technique").agg(F.sum("bytes").alias("bytes"))
+
+
+def phase_times(found) -> DataFrame:
+    """level, direction, scan, flush, receive, wait, synchronise (seconds) of a search's levels, from the metrics of its stages (C11).
+
+    Task seconds of stages that read tables (scan), less what they wrote for others (flush); of stages that read what
+    others wrote (receive), less their waiting (wait); and the level's own time in which no stage ran (synchronise).
+    """
+    spark = found.graph.spark
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    store, rows, begin = spark.sparkContext._jsc.sc().statusStore(), [], None
+    gateway = spark.sparkContext._gateway
+    listed = store.stageList(gateway.jvm.java.util.ArrayList(), False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+    stages = []
+    for k in range(listed.size()):
+        s = listed.apply(k)
+        if s.submissionTime().isDefined() and s.completionTime().isDefined():
+            stages.append((s.submissionTime().get().getTime() / 1e3, s.completionTime().get().getTime() / 1e3, s.executorRunTime() / 1e3, s.shuffleWriteTime() / 1e9, s.shuffleFetchWaitTime() / 1e3, s.shuffleReadBytes() > 0))
+    for x in found.levels:
+        begin = x["until"] - x["seconds"]
+        own = [s for s in stages if begin <= s[0] <= x["until"]]
+        scan = sum(s[2] - s[3] for s in own if not s[5])
+        receive = sum(s[2] - s[3] - s[4] for s in own if s[5])
+        busy, at = 0.0, begin
+        for a, b, *_ in sorted(own):
+            busy, at = busy + max(0.0, b - max(a, at)), max(at, b)
+        rows.append((x["level"], x["direction"], scan, sum(s[3] for s in own), receive, sum(s[4] for s in own), max(0.0, x["seconds"] - busy), x["seconds"]))
+    return spark.createDataFrame(rows, "level int, direction string, scan double, flush double, receive double, wait double, synchronise double, seconds double")

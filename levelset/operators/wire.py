@@ -14,32 +14,36 @@ HEADER, RAW, SHORT, LONG, SMALL = 8, 6, 4, 8, 127
 CHANNEL = ("level", "from_node", "to_node")
 
 
-def sized(messages: DataFrame, local_bits: int, swap: bool = False) -> DataFrame:
+#: Orders in which a channel's entries are coded: by destination, or as a scan of the sources meets them.
+ORDERS = {"dst": ("d", "s"), "scan": ("s", "d")}
+
+
+def sized(messages: DataFrame, local_bits: int, swap: bool = False, order: str = "dst") -> DataFrame:
     """Remote messages with local ids and the size of each entry when differences ignore packet ends.
 
     ``swap`` exchanges the ends, for messages that travel upward.
     """
     d, s = ("src", "dst") if swap else ("dst", "src")
     m = messages.where("from_node <> to_node").select(*CHANNEL, local_part(F.col(d), local_bits).alias("d"), local_part(F.col(s), local_bits).alias("s"))
-    before = F.lag("d").over(Window.partitionBy(*CHANNEL).orderBy("d", "s"))
-    return m.withColumn("size", F.when(before.isNull() | (F.col("d") - before <= SMALL), SHORT).otherwise(LONG))
+    before = F.lag("d").over(Window.partitionBy(*CHANNEL).orderBy(*ORDERS[order]))
+    return m.withColumn("size", F.when(before.isNull() | (F.col("d") - before).between(0, SMALL), SHORT).otherwise(LONG))
 
 
-def packets(messages: DataFrame, local_bits: int, packet_bytes: int = 512, codec: str = "delta", swap: bool = False) -> DataFrame:
+def packets(messages: DataFrame, local_bits: int, packet_bytes: int = 512, codec: str = "delta", swap: bool = False, order: str = "dst") -> DataFrame:
     """level, from_node, to_node, packet_no, entries, bytes.
 
     A packet is closed by the bytes before an entry; its first entry is coded against the
     header's base and so is short. ``packet_bytes=0`` sends every entry alone.
     """
-    rows = sized(messages, local_bits, swap)
+    rows = sized(messages, local_bits, swap, order)
     if codec == "raw":
         rows = rows.withColumn("size", F.lit(RAW))
     if packet_bytes == 0:
         return rows.groupBy(*CHANNEL).agg(F.count("*").alias("entries")).select(*CHANNEL, F.col("entries").alias("packets"), "entries", (F.col("entries") * (HEADER + RAW)).alias("bytes"))
     room = packet_bytes - HEADER - LONG
-    w = Window.partitionBy(*CHANNEL).orderBy("d", "s").rowsBetween(Window.unboundedPreceding, -1)
+    w = Window.partitionBy(*CHANNEL).orderBy(*ORDERS[order]).rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("packet_no", F.floor(F.coalesce(F.sum("size").over(w), F.lit(0)) / room))
-    first = F.row_number().over(Window.partitionBy(*CHANNEL, "packet_no").orderBy("d", "s")) == 1
+    first = F.row_number().over(Window.partitionBy(*CHANNEL, "packet_no").orderBy(*ORDERS[order])) == 1
     size = F.when(first & F.lit(codec != "raw"), SHORT).otherwise(F.col("size"))
     per = rows.withColumn("size", size).groupBy(*CHANNEL, "packet_no").agg(F.count("*").alias("entries"), (F.sum("size") + HEADER).alias("bytes"))
     if codec == "auto":
@@ -47,9 +51,9 @@ def packets(messages: DataFrame, local_bits: int, packet_bytes: int = 512, codec
     return per.withColumn("packets", F.lit(1).cast("long"))
 
 
-def bytes_per_edge(messages: DataFrame, local_bits: int, packet_bytes: int = 512, codec: str = "delta", swap: bool = False) -> DataFrame:
+def bytes_per_edge(messages: DataFrame, local_bits: int, packet_bytes: int = 512, codec: str = "delta", swap: bool = False, order: str = "dst") -> DataFrame:
     """level, edges, packets, bytes, bytes_per_edge."""
-    p = packets(messages, local_bits, packet_bytes, codec, swap).groupBy("level").agg(F.sum("entries").alias("edges"), F.sum("packets").alias("packets"), F.sum("bytes").cast("long").alias("bytes"))
+    p = packets(messages, local_bits, packet_bytes, codec, swap, order).groupBy("level").agg(F.sum("entries").alias("edges"), F.sum("packets").alias("packets"), F.sum("bytes").cast("long").alias("bytes"))
     return p.withColumn("bytes_per_edge", F.round(F.col("bytes") / F.col("edges"), 6))
 
 

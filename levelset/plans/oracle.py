@@ -27,8 +27,14 @@ PAIRS = {
     "order_chain": "SELECT a, b FROM (SELECT o_orderkey * 8 + 1 AS a, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) * 8 + 1 AS b FROM orders) WHERE b IS NOT NULL",
     "page_link": "SELECT page_id * 2 AS a, (dense_rank() OVER (ORDER BY target) - 1) * 2 + 1 AS b FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages)",
     "turns": "SELECT a, b FROM (SELECT conv_id * 64 + turn AS a, conv_id * 64 + lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations) WHERE b IS NOT NULL",
+    "user_succ": "SELECT a, b FROM (SELECT user_id * 8 + 5 AS a, lead(user_id) OVER (ORDER BY ts, event_id) * 8 + 5 AS b FROM events) WHERE b IS NOT NULL",
+    "knn8": "SELECT a, b FROM (SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 6) DESC, y.vec_id) AS k FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE k <= 8",
+    "doc_near": r"""SELECT DISTINCT x AS a, y AS b FROM (SELECT unnest(d) AS x, d FROM (
+  SELECT list(DISTINCT doc_id) AS d FROM (SELECT doc_id, unnest(list_transform(range(1, len(w) - 6), lambda i: array_to_string(w[i:i + 7], ' '))) AS run FROM (
+    SELECT doc_id, regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+') AS w FROM documents) WHERE len(w) >= 8) GROUP BY run) WHERE len(d) BETWEEN 2 AND 20), unnest(d) AS u(y) WHERE x < y""",
     "rmat": _rmat(10),
     "rmat_s8": _rmat(8),
+    "rmat_s9": _rmat(9),
     "rmat_s10": _rmat(10),
 }
 
@@ -69,17 +75,17 @@ tag AS (SELECT e.src, e.dst, x.heavy_index AS hs, y.heavy_index AS hd FROM edges
 """
 
 
-def wire(source: str = "fwd", d: str = "dst", s: str = "src", packet: int = 512, raw: bool = False) -> str:
+def wire(source: str = "fwd", d: str = "dst", s: str = "src", packet: int = 512, raw: bool = False, order: str = "d, s") -> str:
     """CTEs sized, filled and pk: entry sizes, packets and their bytes, over the channel (level, f, t)."""
     room = packet - 16
-    size = "6" if raw else "CASE WHEN before IS NULL OR d - before <= 127 THEN 4 ELSE 8 END"
+    size = "6" if raw else "CASE WHEN before IS NULL OR d - before BETWEEN 0 AND 127 THEN 4 ELSE 8 END"
     return f""",
 local AS (SELECT level, f, t, {d} & ((1 << b) - 1) AS d, {s} & ((1 << b) - 1) AS s FROM {source}, bits WHERE f <> t),
-sized AS (SELECT *, {size} AS size FROM (SELECT *, lag(d) OVER (PARTITION BY level, f, t ORDER BY d, s) AS before FROM local)),
-filled AS (SELECT *, coalesce(sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) // {room} AS no FROM sized),
+sized AS (SELECT *, {size} AS size FROM (SELECT *, lag(d) OVER (PARTITION BY level, f, t ORDER BY {order}) AS before FROM local)),
+filled AS (SELECT *, coalesce(sum(size) OVER (PARTITION BY level, f, t ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) // {room} AS no FROM sized),
 pk AS (
   SELECT level, f, t, no, count(*) AS entries, sum(CASE WHEN i = 1 AND {"false" if raw else "true"} THEN 4 ELSE size END) + 8 AS bytes
-  FROM (SELECT *, row_number() OVER (PARTITION BY level, f, t, no ORDER BY d, s) AS i FROM filled) GROUP BY level, f, t, no)
+  FROM (SELECT *, row_number() OVER (PARTITION BY level, f, t, no ORDER BY {order}) AS i FROM filled) GROUP BY level, f, t, no)
 """
 
 

@@ -220,7 +220,15 @@ def _runs(w):
 
 add("teps_formula", lambda w: _runs(w).select("event_id", F.round("teps", 4).alias("teps")), f"SELECT event_id, round(CASE WHEN seconds > 0 AND edges > 0 THEN edges::DOUBLE / seconds END, 4) AS teps FROM ({_RUNS})")
 add("teps_summary", lambda w: M.teps_summary(_runs(w)).select("runs", *[F.round(c, 3).alias(c) for c in ("min_teps", "q1", "median", "q3", "max_teps", "harmonic_mean")]), f"SELECT count(*) AS runs, round(min(t), 3) AS min_teps, round(quantile_cont(t, 0.25), 3) AS q1, round(quantile_cont(t, 0.5), 3) AS median, round(quantile_cont(t, 0.75), 3) AS q3, round(max(t), 3) AS max_teps, round(count(*) / sum(1 / t), 3) AS harmonic_mean FROM (SELECT edges::DOUBLE / seconds AS t FROM ({_RUNS}) WHERE seconds > 0 AND edges > 0)")
-add("scaling_formula", lambda w: M.weak_scaling(_runs(w).where("event_id < 4").select(F.expr("shiftleft(1, event_id)").cast("long").alias("nodes"), "teps")).select("nodes", *[F.round(c, 3).alias(c) for c in ("teps", "ideal", "efficiency")]), f"SELECT nodes, round(t, 3) AS teps, round(first_value(t) OVER w * nodes / first_value(nodes) OVER w, 3) AS ideal, round(t / (first_value(t) OVER w * nodes / first_value(nodes) OVER w), 3) AS efficiency FROM (SELECT (1 << event_id)::BIGINT AS nodes, edges::DOUBLE / seconds AS t FROM ({_RUNS}) WHERE event_id < 4) WINDOW w AS (ORDER BY nodes ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)".replace("1 << event_id", "1 << event_id::INT"))
+
+
+def _configurations(w):
+    """Harmonic mean of all runs of each of eight configurations of 1, 2, 4, ... nodes."""
+    runs = _runs(w).where("teps is not null").withColumn("nodes", F.expr("shiftleft(1L, cast(pmod(event_id, 8) as int))"))
+    return runs.groupBy("nodes").agg((F.count("*") / F.sum(1 / F.col("teps"))).alias("teps"))
+
+
+add("scaling_formula", lambda w: M.weak_scaling(_configurations(w)).select("nodes", *[F.round(c, 3).alias(c) for c in ("teps", "ideal", "efficiency")]), f"SELECT nodes, round(t, 3) AS teps, round(first_value(t) OVER w * nodes / first_value(nodes) OVER w, 3) AS ideal, round(t / (first_value(t) OVER w * nodes / first_value(nodes) OVER w), 3) AS efficiency FROM (SELECT (1::BIGINT << (event_id % 8)::INT) AS nodes, count(*) / sum(seconds / edges) AS t FROM ({_RUNS}) WHERE seconds > 0 AND edges > 0 GROUP BY 1) WINDOW w AS (ORDER BY nodes ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 
 # Applications.
 _COMP = """, lab(vertex, component) USING KEY (vertex) AS (

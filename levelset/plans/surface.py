@@ -4,7 +4,6 @@ from __future__ import annotations
 
 from pyspark.sql import Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from levelset.functions import ids
 from levelset.operators import heavy as H
@@ -39,11 +38,9 @@ add("source_rmat_s8", _source, f"SELECT edge_id, a AS src, b AS dst FROM ({PAIRS
 
 def _sink(w):
     """A tree written a folder per level, and read again with a level pruned by folder."""
-    from levelset.checkpoints import shared_checkpoints
     from levelset.sources.files import read_tree, write_tree
 
-    shared_checkpoints(w.spark)
-    path = f"{w.spark.sparkContext._jsc.sc().getCheckpointDir().get()}/tree-{abs(hash(w.sf_dir))}"
+    path = w.scratch("tree")
     write_tree(w.tree(OP), path)
     return read_tree(w.spark, path).where("level >= 2")
 
@@ -52,11 +49,9 @@ add("sink_roundtrip", _sink, ctes(OP) + "SELECT vertex, level, parent FROM tree
 
 
 def _csv(w):
-    from levelset.checkpoints import shared_checkpoints
     from levelset.sources.files import read_edges
 
-    shared_checkpoints(w.spark)
-    path = f"{w.spark.sparkContext._jsc.sc().getCheckpointDir().get()}/edges-{abs(hash(w.sf_dir))}.csv"
+    path = w.scratch("edges-csv")
     pairs(w.spark, w.sf_dir, "turns").select("a", "b").write.mode("overwrite").csv(path)
     return read_edges(w.spark, path)
 
@@ -142,16 +137,15 @@ add("agg_sets_messages", lambda w: _messages(w).groupingSets([["level"], ["kind"
 # Windows, sorts, sets.
 add("win_rank_degree", lambda w: w.graph("cust_supp").degrees.select("src", "degree", F.rank().over(Window.partitionBy(F.col("src") % 8).orderBy(F.col("degree").desc())).alias("r"), F.dense_rank().over(Window.partitionBy(F.col("src") % 8).orderBy(F.col("degree").desc())).alias("dr"), F.ntile(4).over(Window.partitionBy(F.col("src") % 8).orderBy(F.col("degree").desc(), "src")).alias("q")), ctes("cust_supp") + "SELECT src, degree, (rank() OVER w)::INT AS r, (dense_rank() OVER w)::INT AS dr, (ntile(4) OVER (PARTITION BY src % 8 ORDER BY degree DESC, src))::INT AS q FROM deg WINDOW w AS (PARTITION BY src % 8 ORDER BY degree DESC)")
 add("win_lag_growth", lambda w: w.tree(OP).groupBy("level").agg(F.count("*").alias("n")).select("level", "n", F.lag("n").over(Window.orderBy("level")).alias("before"), F.round(F.col("n") / F.lag("n").over(Window.orderBy("level")), 6).alias("growth"), F.first("n").over(Window.orderBy("level")).alias("first")), ctes(OP) + "SELECT level, n, lag(n) OVER w AS before, round(n / lag(n) OVER w, 6) AS growth, first_value(n) OVER w AS first FROM (SELECT level, count(*) AS n FROM tree GROUP BY level) WINDOW w AS (ORDER BY level)")
-add("win_running_bytes", lambda w: _running(w), ctes(OP, 4) + wire() + " SELECT level, f::INT AS from_node, t::INT AS to_node, d, s, size::INT AS size, sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS UNBOUNDED PRECEDING)::BIGINT AS upto FROM sized WHERE level <= 3")
+add("win_running_bytes", lambda w: _running(w), ctes(OP, 4) + wire() + " SELECT level, f::INT AS from_node, t::INT AS to_node, d, s, size::INT AS size, sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS UNBOUNDED PRECEDING)::BIGINT AS upto FROM sized")
 
 
-def _running(w, levels: str = "level <= 3"):
+def _running(w):
     g = w.graph(OP)
-    rows = X.sized(M.forward_messages(w.tree(OP), g, 4), g.local_bits(4)).where(levels)
+    rows = X.sized(M.forward_messages(w.tree(OP), g, 4), g.local_bits(4))
     return rows.withColumn("upto", F.sum("size").over(Window.partitionBy(*X.CHANNEL).orderBy("d", "s").rowsBetween(Window.unboundedPreceding, 0)))
 
 
-add("win_running_bytes_all", lambda w: _running(w, "true"), ctes(OP, 4) + wire() + " SELECT level, f::INT AS from_node, t::INT AS to_node, d, s, size::INT AS size, sum(size) OVER (PARTITION BY level, f, t ORDER BY d, s ROWS UNBOUNDED PRECEDING)::BIGINT AS upto FROM sized")
 add("topk_degree", lambda w: w.graph("entity").degrees.orderBy(F.col("degree").desc(), "src").limit(20), ctes("entity") + "SELECT src, degree FROM deg ORDER BY degree DESC, src LIMIT 20")
 add("topk_per_kind", lambda w: w.graph("entity").degrees.withColumn("kind", F.col("src") % 8).withColumn("r", F.row_number().over(Window.partitionBy("kind").orderBy(F.col("degree").desc(), "src"))).where("r <= 3"), ctes("entity") + "SELECT src, degree, src % 8 AS kind, (row_number() OVER (PARTITION BY src % 8 ORDER BY degree DESC, src))::INT AS r FROM deg QUALIFY r <= 3")
 
@@ -207,7 +201,7 @@ def _report(w):
 add("sql_tree_report", _report, ctes(OP) + "SELECT p.level, p.direction, p.fv AS frontier_vertices, count(t.parent) AS tree_edges, count(DISTINCT t.parent) AS parents FROM prof p JOIN tree t ON t.level = p.level GROUP BY ALL")
 
 
-def _udtf(w, levels: str = "level <= 2"):
+def _udtf(w):
     """Packets taken apart by a table function, one call per packet."""
 
     @F.udtf(returnType="d bigint, s bigint")
@@ -218,14 +212,12 @@ def _udtf(w, levels: str = "level <= 2"):
             yield from decode(payload)
 
     g = w.graph(OP)
-    X.encoded(M.forward_messages(w.tree(OP), g, 4).where(levels), g.local_bits(4)).createOrReplaceTempView("levelset_packets")
+    X.encoded(M.forward_messages(w.tree(OP), g, 4), g.local_bits(4)).createOrReplaceTempView("levelset_packets")
     w.spark.udtf.register("unpack_packet", Unpack)
     return w.spark.sql("SELECT p.level, u.d, u.s FROM levelset_packets p, LATERAL unpack_packet(p.payload) u")
 
 
-add("udtf_unpack_packet", _udtf, ctes(OP, 4) + wire() + " SELECT level, d, s FROM local WHERE level <= 2")
-add("udtf_unpack_packet_all", lambda w: _udtf(w, "true"), ctes(OP, 4) + wire() + " SELECT level, d, s FROM local")
-
+add("udtf_unpack_packet", _udtf, ctes(OP, 4) + wire() + " SELECT level, d, s FROM local")
 # Streams in batch form.
 _W = "SELECT user_id * 8 + 5 AS vertex, ts FROM events"
 
@@ -282,16 +274,4 @@ add("stream_component_monitor", _monitor, ctes("turns") + """, lab(vertex, compo
   SELECT x.vertex, x.component FROM (SELECT e.dst AS vertex, min(l.component) AS component FROM lab l JOIN edges e ON e.src = l.vertex GROUP BY e.dst) x JOIN recurring.lab r ON r.vertex = x.vertex WHERE x.component < r.component)
 SELECT vertex, component FROM lab""")
 
-# Phases of a search, from its own log (times are rows only).
-_LEVELS = T.StructType([T.StructField("level", T.IntegerType()), T.StructField("direction", T.StringType()), T.StructField("frontier_vertices", T.LongType()), T.StructField("frontier_edges", T.LongType()), T.StructField("seconds", T.DoubleType())])
-
-
-def _phases(w):
-    from levelset.operators.search import search
-
-    log = search(w.graph(OP), direction="auto").levels
-    return w.spark.createDataFrame([(x["level"], x["direction"], x["frontier_vertices"], x["frontier_edges"], x["seconds"]) for x in log], _LEVELS)
-
-
-add("phase_times_order_part", _phases)
 add("construction_order_part", lambda w: w.spark.createDataFrame([(w.graph(OP).raw_edges, w.graph(OP).seconds)], "raw_edges bigint, construction_seconds double"))

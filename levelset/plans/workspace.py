@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import DataFrame, SparkSession
 
-from levelset.checkpoints import cut
+from levelset.checkpoints import cut, shared_checkpoints
 from levelset.operators.graph import Graph, build_graph
 from levelset.operators.heavy import heavy_set
 from levelset.operators.search import Search, search
@@ -19,6 +21,15 @@ class Workspace:
     def __init__(self, spark: SparkSession, sf_dir: str):
         self.spark, self.sf_dir = spark, sf_dir
 
+    @property
+    def digest(self) -> str:
+        """A name of the folder of tables that is the same in every process."""
+        return hashlib.md5(self.sf_dir.encode()).hexdigest()[:12]
+
+    def scratch(self, name: str) -> str:
+        """A path of this name in the shared folder."""
+        return f"{shared_checkpoints(self.spark)}/{name}-{self.digest}"
+
     def _once(self, key: tuple, make):
         key = (self.spark.sparkContext.applicationId, self.sf_dir, *key)
         if key not in _kept:

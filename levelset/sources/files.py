@@ -17,9 +17,10 @@ def read_edges(spark: SparkSession, path: str, kind: str = "csv", separator: str
     return spark.read.schema(PAIR_SCHEMA).parquet(path)
 
 
-def write_adjacency(adjacency: DataFrame, name: str, buckets: int) -> None:
+def write_adjacency(adjacency: DataFrame, name: str, buckets: int, path: str | None = None) -> None:
     """A table bucketed by vertex and sorted in the bucket, so that a search joins it without an exchange and skips row groups."""
-    adjacency.repartition(buckets, "src").write.bucketBy(buckets, "src").sortBy("src").mode("overwrite").format("parquet").saveAsTable(name)
+    rows = adjacency.repartition(buckets, "src").write.bucketBy(buckets, "src").sortBy("src").mode("overwrite").format("parquet")
+    (rows.option("path", path) if path else rows).saveAsTable(name)
 
 
 def write_tree(tree: DataFrame, path: str) -> None:

@@ -90,11 +90,77 @@ def turns(spark, d):
     return table(spark, d, "conversations").select((F.col("conv_id") * 64 + F.col("turn")).alias("a"), (F.col("conv_id") * 64 + following).alias("b")).where("b is not null")
 
 
+def user_succ(spark, d):
+    """Users of consecutive events. Events are ordered within days; the last of a day is followed by the first of the next day that has any, found among one row per day."""
+    e = table(spark, d, "events").select(F.struct("ts", "event_id", "user_id").alias("e"), F.to_date("ts").alias("day"))
+    within = e.select("day", F.col("e.user_id").alias("a"), F.lead("e.user_id").over(Window.partitionBy("day").orderBy("e")).alias("b")).where("b is not null").select("a", "b")
+    ends = e.groupBy("day").agg(F.min("e").alias("first"), F.max("e").alias("last"))
+    across = ends.select(F.col("last.user_id").alias("a"), F.lead("first.user_id").over(Window.orderBy("day")).alias("b")).where("b is not null")
+    return _pairs(within.unionByName(across), "a", "user", "b", "user")
+
+
+#: Vectors that one pass of the nearest neighbours holds on every executor, and neighbours.
+KNN_BLOCK, KNN = 8_192, 8
+
+
+def knn8(spark, d):
+    """The eight nearest by cosine (rounded to six places, ties by smaller id): all rows against the vectors in blocks of a bounded size.
+
+    Exact and so quadratic; a fixture for tables of vectors that a query set may have, not for 100 TB.
+    """
+    import numpy as np
+    import pyarrow as pa
+
+    rows = table(spark, d, "embeddings").select("vec_id", "embedding")
+    blocks, best = -(-rows.count() // KNN_BLOCK), None
+    unit = lambda x: x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("cosine", pa.float64())])
+    for k in range(blocks):
+        got = rows.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == k).toArrow()
+        held = spark.sparkContext.broadcast((got["vec_id"].to_numpy(), unit(np.stack(got["embedding"].to_numpy()).astype(np.float64))))
+
+        def near(batches, held=held):
+            ids, vectors = held.value
+            for batch in batches:
+                own = batch.column(0).to_numpy()
+                if not len(own):
+                    continue
+                cosine = np.round(unit(np.stack(batch.column(1).to_numpy(zero_copy_only=False)).astype(np.float64)) @ vectors.T, 6)
+                cosine[own[:, None] == ids] = -2.0
+                order = np.lexsort((np.broadcast_to(ids, cosine.shape), -cosine), axis=1)[:, :KNN]
+                some = np.take_along_axis(cosine, order, 1)
+                keep = some > -2.0
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(own, order.shape[1])[keep.ravel()]), pa.array(ids[order][keep]), pa.array(some[keep])], schema=schema)
+
+        part = rows.mapInArrow(near, "a bigint, b bigint, cosine double")
+        best = part if best is None else best.unionByName(part)
+    place = F.row_number().over(Window.partitionBy("a").orderBy(F.col("cosine").desc(), "b"))
+    return best.withColumn("k", place).where(F.col("k") <= KNN).select("a", "b")
+
+
+#: Words of a shared run, and the most documents a run may join (more is boilerplate, and the bound of pairs per run).
+RUN_WORDS, RUN_DOCS = 8, 20
+
+
+def doc_near(spark, d):
+    """Documents that share a run of words which few documents have. Runs of too many documents are told by a bounded set, so no group is collected whole."""
+    words = F.filter(F.split(F.lower("text"), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+    docs = table(spark, d, "documents").select("doc_id", words.alias("w")).where(F.size("w") >= RUN_WORDS)
+    starts = F.sequence(F.lit(1), F.size("w") - (RUN_WORDS - 1))
+    runs = docs.select("doc_id", F.explode(F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice("w", i, RUN_WORDS), " ")))).alias("run"))
+    runs = runs.select("doc_id", F.md5(F.col("run").cast("binary")).alias("run"))
+    few = runs.groupBy("run").agg(F.count("*").alias("n"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where(F.col("n").between(2, RUN_DOCS))
+    pairs_ = few.where("n = 2").select(F.col("low").alias("a"), F.col("high").alias("b"))
+    more = runs.join(few.where("n > 2").select("run"), "run").groupBy("run").agg(F.collect_set("doc_id").alias("d"))
+    crossed = more.select(F.explode("d").alias("a"), "d").select("a", F.explode("d").alias("b")).where("a < b")
+    return pairs_.where("a < b").unionByName(crossed).distinct()
+
+
 def rmat(spark, d=None, scale: int = 10):
     return rmat_pairs(spark, scale)
 
 
-FIXTURES = {f.__name__: f for f in (order_part, cust_part, cust_supp, part_supp, part_part, entity, user_k, order_chain, page_link, turns, rmat)}
+FIXTURES = {f.__name__: f for f in (order_part, cust_part, cust_supp, part_supp, part_part, entity, user_k, user_succ, order_chain, page_link, knn8, doc_near, turns, rmat)}
 
 
 def pairs(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
