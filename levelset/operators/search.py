@@ -7,7 +7,7 @@ hands to every task as an array of 64-bit words. A step down scans the adjacency
 known vertices before the only exchange, and combines candidates on both sides of it. A
 step up is one stage without any exchange or join: an unvisited vertex
 meets the frontier inside its own row. A light level of the coarse index is two look-ups by literal
-keys, which skip row groups, and no shuffle.
+keys, which skip row groups, and no shuffle (``looked_up`` in the log, beside the direction that the rule gave).
 
 Joins (larger ids): frontier and visited are tables dealt like the adjacency. A step down is a
 co-located join, an exchange of combined candidates and an anti join on the same dealing; a step
@@ -284,8 +284,11 @@ def search_by_words(graph: Graph, root: int, config: SearchConfig, steps: WordSt
             progress.leave()  # every vertex with an edge has its place
             break
         probes = 0
-        light = direction == "down" and config.layout == "coarse_index" and config.exchange == "pipelined" and e <= config.index_literals
+        # Under a rule a light level is looked up whichever way the rule points: that is the least to read.
+        chosen = direction == "down" or config.direction == "auto"
+        light = chosen and config.layout == "coarse_index" and config.exchange == "pipelined" and e <= config.index_literals
         if light:
+            steps.log["looked_up"] = True
             fresh = steps.looked_up(ids, level)
         else:
             steps.front = WordSet(graph.max_id, ids)
@@ -313,7 +316,7 @@ def search_by_words(graph: Graph, root: int, config: SearchConfig, steps: WordSt
         if aside is not None and aside.num_rows:
             rows.add(aside)
             ids, n, e = np.concatenate((ids, aside["vertex"].to_numpy())), n + aside.num_rows, e + int(aside["degree"].to_numpy().sum())
-        if direction == "up":
+        if direction == "up" and not light:
             steps.log["probes"] = probes + progress.stats["unvisited_edges"] - e
         progress.leave(**steps.log, **({"rows_read": steps.read} if config.measure else {}))
     return Search(graph, root, rows.tree(), progress.out)
