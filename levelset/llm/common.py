@@ -6,6 +6,8 @@ pieces: no helper drops, cuts or samples rows.
 
 from __future__ import annotations
 
+import ctypes
+import gc
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -107,6 +109,14 @@ def ascii_lower(col):
 LOWER_AZ = {c: c + 32 for c in range(65, 91)}
 
 
+def give_back() -> None:
+    """Hand freed memory back to the system, which the C library would keep: a driver lives on for long stages after it has fitted a model."""
+    gc.collect()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def memo(fn):
     """Remember results by arguments within the process (models are trained once)."""
     kept: dict = {}

@@ -21,10 +21,11 @@ any says so; null labels are none. Further columns are ignored.
 from __future__ import annotations
 
 import numpy as np
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import append_text, memo, per_text, table, unused
+from levelset.llm.common import append_text, give_back, per_text, table, unused
 
 #: Bound of the training sample: so many texts of each class, by smallest hash of doc_id.
 TRAIN_PER_CLASS = 1_200
@@ -192,7 +193,7 @@ class Model:
         """The highest window logit of each text."""
         _, x, text, at, mask = self.windows(texts)
         gates = self.net.gates(x)
-        part = [self.net.forward(gates, at[i : i + 8192], mask[i : i + 8192]) for i in range(0, len(at), 8192)]
+        part = [self.net.forward(gates, at[i : i + 1024], mask[i : i + 1024]) for i in range(0, len(at), 1024)]
         return np.maximum.reduceat(np.concatenate(part), np.searchsorted(text, np.arange(len(texts))))
 
     def scores(self, texts: list[str]) -> np.ndarray:
@@ -278,7 +279,7 @@ def train(texts: list[str], labels: list[int], rate: float | None = None, seed:
             inputs.word_table -= (0.3 * pace * table_m[0] / (np.sqrt(table_m[1]) + 1e-8)).astype(np.float32)
         x = np.concatenate([inputs.word_table[rows], x[:, WORD_DIM:]], axis=1)
         gates = net.gates(x)
-        rank = np.concatenate([net.forward(gates, at[i : i + 8192], mask[i : i + 8192]) for i in range(0, len(at), 8192)])
+        rank = np.concatenate([net.forward(gates, at[i : i + 1024], mask[i : i + 1024]) for i in range(0, len(at), 1024)])
     best = np.maximum.reduceat(rank, first)
     model.slope, model.shift = _calibrated(best, y)
     if rate is not None:  # the sample's classes are dealt evenly, those in use are not
@@ -321,13 +322,25 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_P
     return [p[0] for p in pairs], [p[1] for p in pairs], round(float(share), 6)
 
 
-_fitted = memo(lambda texts, labels, rate: train(list(texts), list(labels), rate))
+_models: dict[str, Model] = {}
+
+
+def _fitted(texts: list[str], labels: list[int], rate: float) -> Model:
+    """The model of these texts, fitted once per process; it is known by their digest, so that no text is kept."""
+    digest = xxhash.xxh3_128(repr((labels, rate)).encode())
+    for t in texts:
+        digest.update(t.encode("utf-8", "surrogatepass") + b"\0")
+    key = digest.hexdigest()
+    if key not in _models:
+        _models[key] = train(texts, labels, rate)
+        give_back()
+    return _models[key]
 
 
 def toxicity(docs: DataFrame, labelled: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted for every row of ``docs``; the model learns from ``labelled`` texts."""
     texts, y, rate = training_sample(labelled, labels)
-    model = _fitted(tuple(texts), tuple(y), rate) if 0 < sum(y) < len(y) else None
+    model = _fitted(texts, y, rate) if 0 < sum(y) < len(y) else None
 
     def work(keys, texts):
         return {"doc_id": keys, "score": model.scores(texts) if model else np.zeros(len(texts))}
@@ -342,7 +355,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     texts, y, rate = training_sample(docs, labels)
     if not 0 < sum(y) < len(y):
         return docs
-    model = _fitted(tuple(texts), tuple(y), rate)
+    model = _fitted(texts, y, rate)
     score = unused(docs, "_toxic_score")
     return append_text(docs, model.scores, score, "double").where(F.col(score) < THRESHOLD).drop(score)
 
