@@ -348,10 +348,10 @@ def phase_times(found) -> DataFrame:
     for x in found.levels:
         begin = x["until"] - x["seconds"]
         own = [s for s in stages if begin <= s[0] <= x["until"]]
-        scan = sum(s[2] - s[3] for s in own if not s[5])
-        receive = sum(s[2] - s[3] - s[4] for s in own if s[5])
+        scan = float(sum(s[2] - s[3] for s in own if not s[5]))
+        receive = float(sum(s[2] - s[3] - s[4] for s in own if s[5]))
         busy, at = 0.0, begin
         for a, b, *_ in sorted(own):
             busy, at = busy + max(0.0, b - max(a, at)), max(at, b)
-        rows.append((x["level"], x["direction"], scan, sum(s[3] for s in own), receive, sum(s[4] for s in own), max(0.0, x["seconds"] - busy), x["seconds"]))
+        rows.append((x["level"], x["direction"], scan, float(sum(s[3] for s in own)), receive, float(sum(s[4] for s in own)), max(0.0, x["seconds"] - busy), x["seconds"]))
     return spark.createDataFrame(rows, "level int, direction string, scan double, flush double, receive double, wait double, synchronise double, seconds double")
