@@ -30,11 +30,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def spread(df: DataFrame) -> DataFrame:
-    """Deal rows over the shuffle partitions where a table has too few splits to use the cluster."""
-    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-
-
 def text_steps(batch: pa.RecordBatch, column: str = "text", limit: int = STEP_CHARS) -> Iterator[pa.RecordBatch]:
     """Slices of ``batch`` with about ``limit`` bytes of ``column`` each, in order and without loss."""
     n = batch.num_rows

@@ -10,8 +10,9 @@ are verified by a banded alignment. The filter loses nothing: the result equals
 that of a full alignment of every window with every text.
 
 Texts and items are compared in lower case with runs of white space as one
-blank. Items shorter than a window are one window with a budget in proportion;
-those under ``MIN_ITEM`` characters are no evidence and match nothing.
+blank. Items shorter than a window are one window with a budget in proportion,
+which is none under 22 characters: those match exactly. An item shorter than one
+q-gram shares none with any text and matches nothing.
 
 Defined results. Null and empty texts and items match nothing. Rows that repeat
 give rows each. Empty tables give empty results. Further columns are ignored.
@@ -24,10 +25,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from levelset.llm.common import LOWER_AZ, append_text, table, text_steps, unused
+from levelset.llm.common import LOWER_AZ, append_text, cut, table, text_steps, unused
 
-#: Production parameters: window length and step, edit budget of a full window, q-gram length, shortest item.
-WINDOW, STEP, EDITS, Q, MIN_ITEM = 64, 16, 3, 10, 24
+#: Production parameters: window length and step, edit budget of a full window, q-gram length.
+WINDOW, STEP, EDITS, Q = 64, 16, 3, 10
 #: Diagonals that a band adds to those before it.
 BAND = 8
 #: Characters of benchmark that one pass holds on every executor; a larger benchmark takes several passes.
@@ -70,12 +71,12 @@ def gram_hashes(codes: np.ndarray, q: int = Q) -> np.ndarray:
 class Index:
     """Windows and q-grams of a benchmark (or of one pass of it)."""
 
-    def __init__(self, items: list[tuple], window: int, step: int, edits: int, q: int, min_item: int):
+    def __init__(self, items: list[tuple], window: int, step: int, edits: int, q: int):
         self.q, self.ids = q, []
         grams, owner, place, win_item, win_at, win_n, win_e, texts, need = [], [], [], [], [], [], [], [], []
         for item_id, text in items:
             codes, _ = plain((text or "").strip())
-            if len(codes) < min_item or len(codes) < q:
+            if len(codes) < q:
                 continue
             k = len(self.ids)
             n = min(window, len(codes))
@@ -188,19 +189,28 @@ def _found(index: Index, keys: list, texts: list[str]) -> dict:
     return out
 
 
-def _passes(spark, benchmark: DataFrame, *parameters) -> list:
-    """Broadcast indexes that hold the benchmark together, each of a bounded number of characters."""
+def _each_pass(docs: DataFrame, benchmark: DataFrame, work, *parameters) -> DataFrame:
+    """Union of ``work(docs, index)`` over indexes that hold the benchmark together, each of a bounded number of characters.
+
+    Where there are several, each pass is cut before the next is built, so driver and executors hold one index at a time.
+    """
+    spark = docs.sparkSession
     size = benchmark.agg(F.sum(F.length("text"))).first()[0] or 0
     passes = -(-int(size) // PASS_CHARS) or 1
-    out = []
+    out = None
     for k in range(passes):
         part = benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(passes)) == k)
         items = sorted([(r[0], r[1]) for r in part.select("item_id", "text").collect()], key=repr)
-        out.append(spark.sparkContext.broadcast(Index(items, *parameters)))
+        held = spark.sparkContext.broadcast(Index(items, *parameters))
+        rows = work(docs, held)
+        if passes > 1:
+            rows = cut(rows)
+            held.destroy()
+        out = rows if out is None else out.unionByName(rows)
     return out
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, step: int = STEP, edits: int = EDITS, q: int = Q, min_item: int = MIN_ITEM) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, step: int = STEP, edits: int = EDITS, q: int = Q) -> DataFrame:
     """doc_id, item_id, windows found, of_windows, fewest edits, start and end (code points) per document and item that match.
 
     The benchmark goes to the executors in passes of a bounded number of characters.
@@ -213,18 +223,17 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, st
     from pyspark.sql.types import StructType
 
     arrow = to_arrow_schema(StructType.fromDDL(schema))
-    out = None
-    for held in _passes(docs.sparkSession, benchmark, window, step, edits, q, min_item):
 
-        def run(batches, held=held):
+    def found(docs: DataFrame, held) -> DataFrame:
+        def run(batches):
             for batch in batches:
                 for s in text_steps(batch, "_text"):
                     rows = _found(held.value, s.column(0).to_pylist(), [t or "" for t in s.column(1).to_pylist()])
                     yield pa.RecordBatch.from_arrays([pa.array(rows[f.name], type=f.type) for f in arrow], schema=arrow)
 
-        rows = docs.select(F.col("doc_id").alias("_key"), F.col("text").alias("_text")).mapInArrow(run, schema)
-        out = rows if out is None else out.unionByName(rows)
-    return out
+        return docs.select(F.col("doc_id").alias("_key"), F.col("text").alias("_text")).mapInArrow(run, schema)
+
+    return _each_pass(docs, benchmark, found, window, step, edits, q)
 
 
 def op3_decontaminate(spark, sf_dir):
@@ -232,13 +241,22 @@ def op3_decontaminate(spark, sf_dir):
 
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """Rows of ``docs`` that no benchmark item matches; no row moves."""
-    for held in _passes(docs.sparkSession, benchmark, WINDOW, STEP, EDITS, Q, MIN_ITEM):
+    """Rows of ``docs`` that no benchmark item matches.
+
+    One pass marks rows where they stand. Several passes give digests of the texts they find, and a last join takes those texts out.
+    """
+    size = benchmark.agg(F.sum(F.length("text"))).first()[0] or 0
+    name = unused(docs, "_contaminated")
 
-        def hit(texts: list[str], held=held) -> list[bool]:
+    def marked(docs: DataFrame, held) -> DataFrame:
+        def hit(texts: list[str]) -> list[bool]:
             found = set(_found(held.value, list(range(len(texts))), texts)["doc_id"])
             return [k in found for k in range(len(texts))]
 
-        name = unused(docs, "_contaminated")
-        docs = append_text(docs, hit, name, "boolean").where(~F.col(name)).drop(name)
-    return docs
+        return append_text(docs, hit, name, "boolean")
+
+    if size <= PASS_CHARS:
+        return _each_pass(docs, benchmark, marked, WINDOW, STEP, EDITS, Q).where(~F.col(name)).drop(name)
+    digest = F.sha2(F.coalesce("text", F.lit("")), 256)
+    hits = _each_pass(docs.select("text"), benchmark, lambda d, held: marked(d, held).where(name).select(digest.alias(name)).distinct(), WINDOW, STEP, EDITS, Q)
+    return docs.withColumn(name, digest).join(hits.distinct(), name, "left_anti").select(*docs.columns)

@@ -184,7 +184,7 @@ def brute(windows, text, budget):
 def test_decontamination_equals_full_alignment(spark):
     r = random.Random(1)
     say = lambda n: "".join(r.choice("abcde ") for _ in range(n)).strip()
-    items = [(k, say(n)) for k, n in enumerate((40, 64, 90, 150, 23))]
+    items = [(k, say(n)) for k, n in enumerate((40, 64, 90, 150, 23, 12, 8))]
     rows = []
     for k in range(90):
         item = r.choice(items)[1]
@@ -199,7 +199,7 @@ def test_decontamination_equals_full_alignment(spark):
     want = set()
     for item_id, item in items:
         item = flat(item)
-        if len(item) < decontaminate.MIN_ITEM:
+        if len(item) < decontaminate.Q:
             continue
         n = min(64, len(item))
         windows = [item[s : s + n] for s in sorted({*range(0, len(item) - n + 1, 16), len(item) - n})]
@@ -207,6 +207,19 @@ def test_decontamination_equals_full_alignment(spark):
     assert got == want and len(want) > 8
 
 
+def test_a_benchmark_of_several_passes(spark, odd, monkeypatch):
+    items = spark.createDataFrame([(k, " ".join(f"w{k}x{i}" for i in range(20))) for k in range(8)], "item_id bigint, text string")
+    texts = [(k, f"before it {r['text']} and after") for k, r in enumerate(items.where("item_id % 3 = 0").collect())] + [(7, "a clean text"), (8, None), (0, "a clean text of the same id")]
+    docs = spark.createDataFrame(texts, "doc_id bigint, text string").withColumn("_contaminated", F.lit("x"))
+    run = lambda: (decontaminate.contaminated(docs, items).collect(), decontaminate.clean_documents(docs, items).collect())
+    one = run()
+    monkeypatch.setattr(decontaminate, "PASS_CHARS", 300)
+    several = run()
+    assert sorted(one[0]) == sorted(several[0]) and {r["item_id"] for r in one[0]} == {0, 3, 6}
+    assert sorted(map(repr, one[1])) == sorted(map(repr, several[1])) and len(one[1]) == 3
+    assert decontaminate.clean_documents(odd, items).columns == odd.columns
+
+
 def test_decontamination_of_awkward_rows(spark, odd, none):
     items = spark.createDataFrame([(1, None), (2, ""), (3, "word " * 20), (3, "word " * 20)], "item_id bigint, text string")
     assert {r["doc_id"] for r in decontaminate.contaminated(odd, items).collect()} == {5}
