@@ -1,7 +1,17 @@
 """A corpus pipeline of five of the training-data operators.
 
 Each stage takes (spark, docs, sf_dir) and works on every row its predecessor
-kept; all but the last return the columns of ``documents``.
+kept; all but the last return the columns of ``documents``, and any others that
+came with them. Each is meant to read a table or a checkpoint: chained on plans
+alone, the expressions of one stage would be repeated inside those of the next.
+
+Defined results. Null and empty texts are not toxic, hold no passage and no
+personal data; with all texts without words they are near-duplicates of each
+other, and the mix takes none. Rows without a doc_id cannot be named and are
+never near-duplicates of others. Of rows that repeat one stays. A null source is
+a source of its own. Empty ``labels`` reject no document, an empty ``benchmark``
+finds none, and empty ``documents`` give an empty result. Columns may have any
+further names; those named like the mix's figures give way to them.
 """
 
 from __future__ import annotations
