@@ -16,6 +16,9 @@ over the text's words.
 
 N-grams are told apart by 48 bits beside the partition's own; with 48
 partitions and 250 million n-grams about one pair is expected to collide.
+``relational_scores`` is the same with one row per n-gram and text and the
+n-grams themselves as keys; it moves many times the input (see the README), so
+the packed form is the main one and this one its measure.
 
 Defined results. Null and empty texts: no words, null score. Rows that repeat
 are texts each, so copies vouch for each other. An empty table gives an empty
@@ -30,10 +33,11 @@ import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from levelset.llm.common import cut, table, text_steps
+from levelset.llm.common import ascii_lower, cut, table, text_steps
+from levelset.operators.components import heavy_keys, looked_up
 
 #: Production parameters: longest n-gram, price of cutting a context.
 ORDER, BACKOFF = 3, 0.4
@@ -239,5 +243,41 @@ def lm_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) ->
     return partial.crossJoin(F.broadcast(size)).select("doc_id", "n_words", F.col("singles").alias("n_backoff"), F.round(mean, 6).alias("score"))
 
 
+def _ending_at(n: int):
+    """The n-gram that ends at a word, if there is one."""
+    return lambda _, i: F.when(i >= n - 1, F.struct(F.lit(n).alias("n"), i.alias("at"), F.array_join(F.slice("_ws", i - n + 2, F.lit(n)), " ").alias("gram")))
+
+
+def relational_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> DataFrame:
+    """The rows of ``lm_scores``, from a table of counts joined to exploded n-grams; keys are exact.
+
+    An n-gram is counted within its text before it is moved, so the count table adds one row per text; n-grams of
+    very many texts are few and their counts broadcast (``heavy_keys``).
+    """
+    words = F.filter(F.split(ascii_lower(F.coalesce(F.col("text").cast("string"), F.lit(""))), "[ \\t\\n\\x0B\\f\\r]+"), lambda w: w != "")
+    rows = docs.select(F.monotonically_increasing_id().alias("_row"), F.col("doc_id").alias("doc_id"), words.alias("_ws"))
+    each = rows.select("_row", F.explode(F.concat(*[F.transform("_ws", _ending_at(n)) for n in range(1, order + 1)])).alias("g")).where("g is not null")
+    own = each.groupBy("_row", "g.gram").agg(F.first("g.n").alias("n"), F.collect_list("g.at").alias("places"))
+    own = cut(own)
+    counts = own.groupBy("gram").agg(F.sum(F.size("places")).alias("total"))
+    met = looked_up(own, "gram", counts, heavy_keys(own, "gram", own.count()))
+    places = met.select("_row", "n", F.explode("places").alias("at"), (F.col("total") - F.size("places")).alias("others"))
+    at = places.groupBy("_row", "at").agg(*[F.max(F.when(F.col("n") == n, F.col("others"))).alias(f"o{n}") for n in range(1, order + 1)])
+    before, price = Window.partitionBy("_row").orderBy("at"), float(np.log(backoff))
+    at = at.select("*", *[F.lag(f"o{n}").over(before).alias(f"c{n}") for n in range(1, order)])
+    log = lambda c: F.ln(F.greatest(F.col(c), F.lit(1)))
+    depth = F.least(F.col("at"), F.lit(order - 1))
+    value, single = log("o1") + price * depth, F.lit(1)
+    for n in range(2, order + 1):
+        seen = F.coalesce(F.col(f"o{n}") > 0, F.lit(False))
+        value, single = F.when(seen, log(f"o{n}") - log(f"c{n - 1}") + price * (depth - (n - 1))).otherwise(value), F.when(seen, F.lit(0)).otherwise(single)
+    sums = at.groupBy("_row").agg(F.sum(value).alias("logs"), F.sum(single).alias("n_backoff"))
+    out = rows.select("_row", "doc_id", F.size("_ws").cast("long").alias("n_words")).join(sums, "_row", "left")
+    corpus = rows.agg(F.coalesce(F.sum(F.size("_ws")), F.lit(0)).alias("_corpus"))
+    rest = F.greatest(F.col("_corpus") - F.col("n_words"), F.lit(1))
+    mean = F.when(F.col("n_words") > 0, (F.col("logs") - F.col("n_backoff") * F.ln(rest)) / F.col("n_words"))
+    return out.crossJoin(F.broadcast(corpus)).select("doc_id", "n_words", F.coalesce("n_backoff", F.lit(0)).alias("n_backoff"), F.round(mean, 6).alias("score"))
+
+
 def op4_lm_score(spark, sf_dir):
     return lm_scores(table(spark, sf_dir, "documents"))

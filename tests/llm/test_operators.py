@@ -237,6 +237,15 @@ def test_scores_of_awkward_rows(spark, odd, none):
     assert lm_score.lm_scores(none).count() == 0
 
 
+def test_packed_and_relational_scores_agree(spark, docs, odd, none):
+    for rows, order in ((odd, 3), (docs, 3), (odd, 1)):
+        near = lambda d: sorted((str(r["doc_id"]), r["n_words"], r["n_backoff"], r["score"] if r["score"] is None else round(r["score"], 4)) for r in d.collect())
+        packed, plain = near(lm_score.lm_scores(rows, order=order)), near(lm_score.relational_scores(rows, order=order))
+        assert [r[:3] for r in packed] == [r[:3] for r in plain]
+        assert all(a[3] == b[3] or abs(a[3] - b[3]) < 1e-3 for a, b in zip(packed, plain))
+    assert lm_score.relational_scores(none).count() == 0
+
+
 def test_orders_and_copies(spark):
     rows = spark.createDataFrame([(1, "a b c d"), (2, "A b c d"), (3, "x y z")], "doc_id bigint, text string")
     two, one = ({r["doc_id"]: r for r in lm_score.lm_scores(rows, order=n).collect()} for n in (2, 1))
